@@ -14,8 +14,11 @@ doc_id are kept, ordered by their ids' hash; null doc_ids come first; an empty t
 
 from __future__ import annotations
 
+import json
+import re
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -26,63 +29,103 @@ from pyspark.sql import functions as F
 from chronorank.llm.store import checked_rows, materialize, new_path, partitions, pick, texts
 
 BLOCK = 1 << 16
-STRIDE = 128
+STRIDE = 64
 MAX_LENGTH = 18
-MEMO_WORDS = 400_000
+MEMO_WORDS = 200_000
 
-_TOKENIZERS: dict = {}
+_ENCODERS: dict = {}
+#: Words of one known letter piece and, perhaps, one piece of punctuation.
+PLAIN = re.compile("([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,;:!?|]?)")
 
 
-def tokenizer(path: str):
-    """One tokenizer and word memo per worker process."""
-    if path not in _TOKENIZERS:
-        from tokenizers import Tokenizer
+def byte_letters() -> str:
+    """The characters that byte-level vocabularies use for bytes 0 to 255."""
+    shown = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    rest = iter(range(256, 512))
+    return "".join(chr(b if b in shown else next(rest)) for b in range(256))
 
-        _TOKENIZERS[path] = (Tokenizer.from_file(path), {})
-    return _TOKENIZERS[path]
 
+class Encoder:
+    """The library's ids of texts, as little-endian unsigned integers of ``width`` bytes."""
 
-def encode_words(tok, memo: dict, docs: list[bytes]) -> list[bytes]:
-    """Ids of each text as little-endian unsigned 32-bit integers.
+    def __init__(self, path: str):
+        from tokenizers import Tokenizer
 
-    For tokenizers that drop white space before they look at pieces: then the ids of a text are those of its
-    space-separated words in a row, and each new word goes through the library once.
-    """
-    split = [d.split() for d in docs]
-    new = {w for ws in split for w in ws if w not in memo}
-    if len(memo) + len(new) > MEMO_WORDS:
-        memo.clear()
-        new = {w for ws in split for w in ws}
-    new = list(new)
-    for at in range(0, len(new), 20_000):
-        part = new[at : at + 20_000]
-        coded = tok.encode_batch_fast([w.decode() for w in part], add_special_tokens=False)
-        memo.update((w, np.array(e.ids, "<u4").tobytes()) for w, e in zip(part, coded, strict=True))
-    get = memo.__getitem__
-    return [b"".join(map(get, ws)) for ws in split]
-
-
-def encode_texts(tok, memo: dict, docs: list[bytes]) -> list[bytes]:
-    """As ``encode_words`` for any tokenizer: whole texts through the library."""
-    coded = tok.encode_batch_fast([d.decode() for d in docs], add_special_tokens=False)
-    return [np.array(e.ids, "<u4").tobytes() for e in coded]
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        self.library = Tokenizer.from_file(path)
+        self.model = self.library.model
+        self.kind = "<u2" if self.library.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "<u4"
+        self.words: dict[bytes, bytes] = {}
+        self.pieces: dict[str, bytes] = {}
+        steps = [n["type"] for n in (spec["normalizer"] or {}).get("normalizers", [])]
+        cuts = [c["type"] for c in (spec["pre_tokenizer"] or {}).get("pretokenizers", [])]
+        self.has_plain = steps == ["NFC", "Replace", "Lowercase"] and cuts == ["Split", "ByteLevel"]
+        self.letters = byte_letters()
+
+    def whole(self, docs: list[str]) -> list[bytes]:
+        return [np.array(e.ids, self.kind).tobytes() for e in self.library.encode_batch_fast(docs, add_special_tokens=False)]
+
+    def piece(self, text: str) -> bytes:
+        """Ids of a lower-case piece that the pre-tokeniser leaves whole: straight to the library's model."""
+        got = self.pieces.get(text)
+        if got is None:
+            shown = text.encode().decode("latin-1").translate(self.letters)
+            got = np.array([t.id for t in self.model.tokenize(shown)], self.kind).tobytes()
+            if len(self.pieces) < MEMO_WORDS:
+                self.pieces[text] = got
+        return got
+
+    def by_word(self, docs: list[bytes]) -> list[bytes]:
+        """For tokenizers that drop white space before they look at pieces: the ids of a text are then those of its
+        space-separated words in a row. Words met early, the frequent ones, stay in a memo of bounded size."""
+        split = [d.split() for d in docs]
+        flat = list(chain.from_iterable(split))
+        out = list(map(self.words.get, flat))
+        missing = [i for i, v in enumerate(out) if v is None]
+        got: dict[bytes, bytes] = {}
+        rest = []
+        for w in dict.fromkeys([flat[i] for i in missing]):
+            plain = self.has_plain and PLAIN.fullmatch(w.decode())
+            if plain:
+                got[w] = self.piece(plain[1].lower()) + (self.piece(plain[2]) if plain[2] else b"")
+            else:
+                rest.append(w)
+        got.update(zip(rest, self.whole([w.decode() for w in rest]), strict=True))
+        for i in missing:
+            out[i] = got[flat[i]]
+        if len(self.words) < MEMO_WORDS:
+            self.words.update(got)
+        ends = np.cumsum([len(ws) for ws in split]).tolist()
+        return [b"".join(out[e - len(ws) : e]) for e, ws in zip(ends, split, strict=True)]
+
+
+def encoder(path: str) -> Encoder:
+    """One per worker process."""
+    if path not in _ENCODERS:
+        _ENCODERS[path] = Encoder(path)
+    return _ENCODERS[path]
+
+
+def ids_of(raw: bytes, n_tokens: int) -> np.ndarray:
+    """Ids from their stored form; the number of tokens tells its width."""
+    return np.frombuffer(raw, "<u2" if len(raw) == 2 * n_tokens else "<u4")
 
 
 def tokenize(docs: DataFrame, path: str, end_id: int, *, id_col="doc_id", text_col="text", by_word=True) -> DataFrame:
-    """Rows (doc_id, ids, n_tokens): ids as little-endian unsigned 32-bit integers, end id last."""
-    end = np.array([end_id], "<u4").tobytes()
+    """Rows (doc_id, ids, n_tokens): ids as little-endian unsigned integers of 2 or 4 bytes, end id last."""
     source = pick(docs, id_col, text_col)
 
     def run(batches: Iterator[pa.RecordBatch]):
-        tok, memo = tokenizer(path)
+        coder = encoder(path)
+        end = np.array([end_id], coder.kind).tobytes()
         for batch in batches:
-            for at in range(0, batch.num_rows, 500):
-                part = batch.slice(at, 500)
-                ids = [x + end for x in (encode_words if by_word else encode_texts)(tok, memo, texts(part))]
-                yield pa.RecordBatch.from_arrays(
-                    [part.column("doc_id"), pa.array(ids, pa.binary()), pa.array([len(x) // 4 for x in ids], pa.int64())],
-                    ["doc_id", "ids", "n_tokens"],
-                )
+            for at in range(0, batch.num_rows, 300):
+                part = batch.slice(at, 300)
+                raw = texts(part)
+                ids = [x + end for x in (coder.by_word(raw) if by_word else coder.whole([t.decode() for t in raw]))]
+                n = [len(x) // len(end) for x in ids]
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(ids, pa.binary()), pa.array(n, pa.int64())], ["doc_id", "ids", "n_tokens"])
 
     kind = source.schema["doc_id"].dataType.simpleString()
     return source.mapInArrow(run, f"doc_id {kind}, ids binary, n_tokens long")
@@ -92,14 +135,17 @@ def count_ids(tokens: DataFrame) -> DataFrame:
     """Rows (symbol, n) over all documents; each task sends one row per symbol it has seen."""
 
     def run(batches):
-        total: dict[int, int] = {}
+        total = np.zeros(0, np.int64)
         for batch in batches:
-            ids = np.frombuffer(b"".join(batch.column("ids").to_pylist()), "<u4")
-            for s, n in zip(*(x.tolist() for x in np.unique(ids, return_counts=True)), strict=True):
-                total[s] = total.get(s, 0) + n
-        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int64()), pa.array(list(total.values()), pa.int64())], ["symbol", "n"])
+            for at in range(0, batch.num_rows, 300):
+                part = batch.slice(at, 300)
+                n = np.bincount(np.concatenate([ids_of(*x) for x in zip(part.column("ids").to_pylist(), part.column("n_tokens").to_pylist(), strict=True)]))
+                total, n = (total, n) if len(total) >= len(n) else (n, total)
+                total[: len(n)] += n
+        seen = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(seen, pa.int64()), pa.array(total[seen], pa.int64())], ["symbol", "n"])
 
-    return tokens.select("ids").mapInArrow(run, "symbol long, n long").groupBy("symbol").agg(F.sum("n").alias("n"))
+    return tokens.select("ids", "n_tokens").mapInArrow(run, "symbol long, n long").groupBy("symbol").agg(F.sum("n").alias("n"))
 
 
 def code_lengths(counts: np.ndarray, limit: int) -> np.ndarray:
@@ -157,11 +203,11 @@ class Codebook:
         return code, length
 
     def table(self):
-        """Symbol and length for every ``width`` bits that a code may start."""
+        """Symbol * 32 + length for every ``width`` bits that a code may start."""
         runs = 1 << (self.width - self.lengths)
         symbol, length = np.repeat(self.symbols, runs), np.repeat(self.lengths, runs)
         spare = (1 << self.width) - len(symbol)
-        return np.concatenate([symbol, np.zeros(spare, np.int64)]).astype(np.uint32), np.concatenate([length, np.ones(spare, np.int64)])
+        return np.concatenate([symbol << 5 | length, np.ones(spare, np.int64)]).astype(np.uint32)
 
 
 def pack(ids: np.ndarray, code: np.ndarray, length: np.ndarray) -> tuple[bytes, np.ndarray, int]:
@@ -178,17 +224,17 @@ def pack(ids: np.ndarray, code: np.ndarray, length: np.ndarray) -> tuple[bytes,
     return out[: (total + 7) // 8].astype(np.uint8).tobytes(), at[::STRIDE].astype("<u4"), total
 
 
-def unpack(payload: bytes, marks: np.ndarray, n: int, width: int, symbol: np.ndarray, length: np.ndarray) -> np.ndarray:
+def unpack(payload: bytes, marks: np.ndarray, n: int, width: int, table: np.ndarray) -> np.ndarray:
     """Ids of a block. Every bit-offset checkpoint starts a lane of its own; all lanes advance one token a step."""
-    raw = np.frombuffer(payload + bytes(8), np.uint8).astype(np.uint64)
-    words = (raw[:-3] << np.uint64(24)) | (raw[1:-2] << np.uint64(16)) | (raw[2:-1] << np.uint64(8)) | raw[3:]
-    at = marks.astype(np.int64)
+    raw = np.frombuffer(payload + bytes(8), np.uint8).astype(np.uint32)
+    words = raw[:-3] << 24 | raw[1:-2] << 16 | raw[2:-1] << 8 | raw[3:]
+    at = marks.astype(np.uint32)
     out = np.empty((STRIDE, len(at)), np.uint32)
-    mask, last = (1 << width) - 1, len(words) - 1
+    shift = np.uint32(32 - width)
     for step in range(STRIDE):
-        window = (words[np.minimum(at >> 3, last)] >> (32 - width - (at & 7)).astype(np.uint64)).astype(np.int64) & mask
-        out[step] = symbol[window]
-        at += length[window]
+        got = table[(words.take(at >> 3, mode="clip") << (at & 7)) >> shift]
+        out[step] = got >> 5
+        at += got & 31
     return out.T.reshape(-1)[:n]
 
 
@@ -222,10 +268,10 @@ def write_store(docs: DataFrame, out: str, path: str, end_id: int, *, id_col="do
             block, first, held, pieces, size = block + 1, first + len(ids), [], [], 0
             return row
 
-        for batch in batches:
+        for batch in (b.slice(at, 300) for b in batches for at in range(0, b.num_rows, 300)):
             rows = []
-            for doc, raw in zip(batch.column("doc_id").to_pylist(), batch.column("ids").to_pylist(), strict=True):
-                ids, at = np.frombuffer(raw, "<u4"), 0
+            for doc, raw, n_tokens in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "ids", "n_tokens")), strict=True):
+                ids, at = ids_of(raw, n_tokens), 0
                 while at < len(ids):
                     part = ids[at : at + BLOCK - size]
                     held.append(part)
@@ -244,7 +290,7 @@ def write_store(docs: DataFrame, out: str, path: str, end_id: int, *, id_col="do
     schema = to_arrow_schema(spark.createDataFrame([], spec).schema)
     n = partitions(spark)
     ordered = tokens.withColumn("tie", F.xxhash64("ids")).repartitionByRange(n, "doc_id", "tie").sortWithinPartitions("doc_id", "tie")
-    ordered.select("doc_id", "ids").mapInArrow(run, spec).write.parquet(f"{out}/blocks")
+    ordered.select("doc_id", "ids", "n_tokens").mapInArrow(run, spec).write.parquet(f"{out}/blocks")
     sizes = spark.read.parquet(f"{out}/blocks").groupBy("shard").agg(F.sum("n_tokens").alias("n")).orderBy("shard")
     sums, total = [], 0
     for r in checked_rows(sizes, 10_000_000, "shards"):
@@ -286,11 +332,11 @@ def read_pieces(spark: SparkSession, store: str, with_ids: bool = False) -> Data
 
     def run(batches):
         codes = Codebook(*book.value)
-        symbol, length = codes.table()
+        lookup = codes.table()
         for batch in batches:
             for b in range(batch.num_rows):
                 r = {c: batch.column(c)[b].as_py() for c in batch.schema.names}
-                ids = unpack(r["payload"], np.frombuffer(r["marks"], "<u4"), r["n_tokens"], codes.width, symbol, length)
+                ids = unpack(r["payload"], np.frombuffer(r["marks"], "<u4"), r["n_tokens"], codes.width, lookup)
                 ends = np.cumsum(r["n"])
                 starts = ends - r["n"]
                 raw = ids.astype("<u4").tobytes()

@@ -34,7 +34,7 @@ def test_odd_rows(odd, nothing):
 
 
 def test_by_word_equals_whole_texts(odd):
-    by_word, whole = (sorted((str(r.doc_id), bytes(r.ids)) for r in ts.tokenize(odd, PATH, 2, by_word=b).collect()) for b in (True, False))
+    by_word, whole = (sorted((str(r.doc_id), r.n_tokens, bytes(r.ids)) for r in ts.tokenize(odd, PATH, 2, by_word=b).collect()) for b in (True, False))
     assert by_word == whole
 
 
@@ -76,9 +76,24 @@ def test_pack_unpack(n):
     book = ts.Codebook(symbols, ts.code_lengths(counts, ts.MAX_LENGTH))
     payload, marks, bits = ts.pack(ids, *book.encoder())
     assert len(payload) == (bits + 7) // 8
-    assert ts.unpack(payload, marks, n, book.width, *book.table()).tolist() == ids.tolist()
+    assert ts.unpack(payload, marks, n, book.width, book.table()).tolist() == ids.tolist()
 
 
 def test_shift_crc():
     a, b = b"first part", b"and the second one"
     assert ts.shift_crc(zlib.crc32(a), len(b)) ^ zlib.crc32(b) == zlib.crc32(a + b)
+
+
+def test_plain_words_equal_the_library():
+    from hypothesis import given, settings
+    from hypothesis import strategies as st
+
+    coder, tok = ts.Encoder(PATH), Tokenizer.from_file(PATH)
+
+    @settings(max_examples=400, deadline=None)
+    @given(st.text(alphabet=st.one_of(st.sampled_from("abzABZéÉßÿµªº.,;:!?|'’19 \n"), st.characters(codec="utf-8")), max_size=25))
+    def check(text):
+        got = coder.by_word([text.encode()])[0]
+        assert np.frombuffer(got, coder.kind).tolist() == tok.encode(text, add_special_tokens=False).ids
+
+    check()
