@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chronorank.llm import simhash, token_store
+from chronorank.llm import decontaminate, mixing, quality, simhash, token_counts, token_store
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,12 +23,66 @@ def op4_simhash(spark, sf_dir):
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def op5_mixing(spark, sf_dir):
+    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+
+
+def op8_token_counts(spark, sf_dir):
+    from chronorank import _tokenizer_assets
+
+    return token_counts.prefix_counts(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), 1024)
+
+
+def op9_quality(spark, sf_dir):
+    found = quality.report(table(spark, sf_dir, "documents"))
+    base = " or ".join(f"({r.fails})" for r in quality.RULES if r.name in quality.BASE)
+    kept = F.expr("failed_rule is null").alias("kept")
+    return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", F.expr(base).alias("base_failed"), kept)
+
+
+def op10_decontamination(spark, sf_dir):
+    found = decontaminate.scan(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    return found.select(
+        "doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), F.expr("n_hit > 0").alias("contaminated")
+    )
+
+
 def queries():
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 
 
 def oracle_sql():
-    return {k: v for k, v in ORACLES.items()}
-
-
-ORACLES: dict[str, str] = {}
+    return dict(ORACLES)
+
+
+#: ``documents`` cut into numbered words, as several contracts cut them.
+_WORDS = """w as (select doc_id, coalesce(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+'), []) ws, coalesce(text, '') t from documents)"""
+
+ORACLES: dict[str, str] = {
+    "op9_quality": f"""
+with {_WORDS},
+p as (select doc_id, ws, unnest(range(1, len(ws) - 1)) i from w where len(ws) >= 3),
+g as (select doc_id, i, count(*) over (partition by doc_id, ws[i], ws[i + 1], ws[i + 2]) c from p),
+r as (select doc_id, count(distinct k) n from (select doc_id, unnest([i, i + 1, i + 2]) k from g where c > 1) group by 1),
+l as (select doc_id, list_filter(string_split(t, chr(10)), x -> regexp_matches(x, '[^\\x20\\x09-\\x0D]')) ls from w),
+m as (select w.doc_id, cast(len(ws) as bigint) n_words, cast(length(array_to_string(ws, '')) as bigint) word_chars,
+    cast(len(regexp_extract_all(t, '[#*$%&|<>]')) as bigint) n_symbols, cast(len(ls) as bigint) n_lines,
+    cast(len(ls) - len(list_distinct(ls)) as bigint) n_dup_lines, coalesce(r.n, 0) n_repeat_words
+  from w join l using (doc_id) left join r using (doc_id))
+select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words,
+  n_words < 50 or 100 * n_repeat_words > 50 * n_words base_failed,
+  not (n_words < 50 or 100 * n_repeat_words > 50 * n_words or 10 * n_symbols > n_words or word_chars < 2 * n_words
+    or word_chars > 15 * n_words or 10 * n_dup_lines > 3 * n_lines) kept
+from m""",
+    "op10_decontamination": """
+with d as (select doc_id, coalesce(regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+'), []) ws from documents),
+b as (select item_id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') ws from benchmark),
+bw as (select item_id, least(10, len(ws)) n, unnest(range(1, greatest(2, len(ws) - 8))) i, ws from b where len(ws) > 0),
+win as (select distinct item_id, n, array_to_string(ws[i:i + n - 1], ' ') g from bw),
+dw as (select doc_id, ws, n, unnest(range(1, cast(len(ws) as bigint) - n + 2)) i from d, (select distinct n from win) where len(ws) >= n),
+hit as (select doc_id, i, dw.n, item_id from dw join win on dw.n = win.n and win.g = array_to_string(ws[i:i + dw.n - 1], ' ')),
+words as (select doc_id, count(distinct k) n_hit from (select distinct doc_id, unnest(range(i, i + n)) k from hit) group by 1),
+items as (select doc_id, count(*) n_items, string_agg(item_id, ',' order by item_id) s from (select distinct doc_id, cast(item_id as varchar) item_id from hit) group by 1)
+select d.doc_id, cast(len(ws) as bigint) n_words, coalesce(n_hit, 0) n_hit, coalesce(n_items, 0) n_items, sha256(coalesce(s, '')) items_sha256, coalesce(n_hit, 0) > 0 contaminated
+from d left join words using (doc_id) left join items using (doc_id)""",
+}
