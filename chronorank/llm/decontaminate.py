@@ -162,9 +162,9 @@ class Lookup:
         rare_at = self.order[live, 0]
         rare = self.terms[live, rare_at]
         n = seg.n[rare]
-        cuts = np.searchsorted(np.cumsum(n), np.arange(0, int(n.sum()) + CANDIDATES, CANDIDATES))
+        cuts = [0, *(np.flatnonzero(np.diff(np.cumsum(n) // CANDIDATES)) + 1).tolist(), len(live)]
         out = []
-        for a, b in zip(cuts[:-1].tolist(), [*cuts[1:-1].tolist(), len(live)], strict=True):
+        for a, b in zip(cuts, cuts[1:], strict=False):
             k = n[a:b]
             phrase = np.repeat(live[a:b], k)
             within = np.arange(len(phrase)) - np.repeat(np.cumsum(k) - k, k)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chronorank.llm import decontaminate, mixing, quality, simhash, token_counts, token_store
+from chronorank.llm import decontaminate, licences, line_dedup, mixing, quality, simhash, token_counts, token_store
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,6 +18,10 @@ def op1_token_store(spark, sf_dir):
     return token_store.roundtrip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), 2)
 
 
+def op2_line_dedup(spark, sf_dir):
+    return line_dedup.dedup(table(spark, sf_dir, "documents"))
+
+
 def op4_simhash(spark, sf_dir):
     found = simhash.near_duplicates(table(spark, sf_dir, "documents"), 4)
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
@@ -27,6 +31,10 @@ def op5_mixing(spark, sf_dir):
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op7_licences(spark, sf_dir):
+    return licences.scan(table(spark, sf_dir, "documents")).select("doc_id", "unit", "licence", F.round("dice", 6).alias("dice"))
+
+
 def op8_token_counts(spark, sf_dir):
     from chronorank import _tokenizer_assets
 
@@ -58,13 +66,29 @@ def oracle_sql():
 #: ``documents`` cut into numbered words, as several contracts cut them.
 _WORDS = """w as (select doc_id, coalesce(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+'), []) ws, coalesce(text, '') t from documents)"""
 
+def _licence_sql() -> str:
+    t, low = licences.THRESHOLD, licences.THRESHOLD / (2 - licences.THRESHOLD)
+    quote = lambda x: "'" + x.replace("'", "''") + "'"
+    rows = [(k, licences.bigrams(licences.normal_words(v))) for k, v in licences.TEMPLATES.items()]
+    values = ", ".join(f"({quote(k)}, [{', '.join(map(quote, b))}])" for k, b in rows)
+    return f"""
+with u as (select doc_id, -1 unit, text t from documents where text is not null
+  union all select doc_id, cast(i - 1 as integer), ls[i] from (select doc_id, ls, unnest(range(1, len(ls) + 1)) i from (select doc_id, string_split(text, chr(10)) ls from documents where text is not null))),
+w as (select doc_id, unit, string_split(trim(regexp_replace(lower(t), '[^a-z0-9]+', ' ', 'g')), ' ') ws from u),
+b as (select doc_id, unit, list_distinct([ws[i] || ' ' || ws[i + 1] for i in range(1, len(ws))]) bi from w where len(ws) between 2 and 2000),
+m(licence, tb) as (values {values}),
+s as (select doc_id, unit, licence, 2.0 * len(list_intersect(bi, tb)) / (len(bi) + len(tb)) dice from b join m on len(bi) between {low} * len(tb) and len(tb) / {low})
+select doc_id, unit, licence, round(dice, 6) dice from s where dice >= {t}"""
+
+
 ORACLES: dict[str, str] = {
+    "op7_licences": _licence_sql(),
     "op9_quality": f"""
 with {_WORDS},
 p as (select doc_id, ws, unnest(range(1, len(ws) - 1)) i from w where len(ws) >= 3),
 g as (select doc_id, i, count(*) over (partition by doc_id, ws[i], ws[i + 1], ws[i + 2]) c from p),
 r as (select doc_id, count(distinct k) n from (select doc_id, unnest([i, i + 1, i + 2]) k from g where c > 1) group by 1),
-l as (select doc_id, list_filter(string_split(t, chr(10)), x -> regexp_matches(x, '[^\\x20\\x09-\\x0D]')) ls from w),
+l as (select doc_id, [x for x in string_split(t, chr(10)) if regexp_matches(x, '[^\\x20\\x09-\\x0D]')] ls from w),
 m as (select w.doc_id, cast(len(ws) as bigint) n_words, cast(length(array_to_string(ws, '')) as bigint) word_chars,
     cast(len(regexp_extract_all(t, '[#*$%&|<>]')) as bigint) n_symbols, cast(len(ls) as bigint) n_lines,
     cast(len(ls) - len(list_distinct(ls)) as bigint) n_dup_lines, coalesce(r.n, 0) n_repeat_words

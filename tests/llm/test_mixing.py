@@ -7,25 +7,24 @@ from chronorank.llm import mixing
 
 
 def check(df):
-    got = mixing.mix(df).collect()
-    again = mixing.mix(df.repartition(3)).collect()
+    got = mixing.mix(df, keep=("source",)).collect()
+    again = mixing.mix(df.repartition(3), keep=("source",)).collect()
     assert sorted(map(str, got)) == sorted(map(str, again)) and len(got) == df.count()
-    text = defaultdict(list)
+    sizes, largest = defaultdict(int), defaultdict(int)
     for r in df.collect():
-        text[r.doc_id].append((len((r.text or "").encode().split()), r.source))
-    sizes, taken, by = defaultdict(int), defaultdict(int), {}
+        n = len((r.text or "").encode().split())
+        sizes[r.source] += n
+        largest[r.source] = max(largest[r.source], n)
+    taken, by = defaultdict(int), {}
     for r in got:
         assert 0 <= r.taken <= 2 * r.size and r.taken == r.copies * r.size
-        size, source = next(x for x in text[r.doc_id] if x[0] == r.size)
-        sizes[source] += size
-        taken[source] += r.taken
-        by[source] = r
+        taken[r.source] += r.taken
+        by[r.source] = r
     order = sorted((s for s in sizes if s is not None), key=lambda s: s.encode()) + [None] * (None in sizes)
     want = mixing.targets([sizes[s] for s in order], [(5, 2, 1)[i % 3] for i in range(len(order))], 1.5, 2.0)
     for s, t in zip(order, want, strict=True):
         assert by[s].source_size == sizes[s] and math.isclose(by[s].target, t)
-        largest = max(z for v in text.values() for z, q in v if q == s)
-        assert abs(taken[s] - t) <= largest + 1
+        assert abs(taken[s] - t) <= largest[s] + 1
     return got
 
 
