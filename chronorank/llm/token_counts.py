@@ -15,6 +15,7 @@ gives no rows.
 from __future__ import annotations
 
 import json
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -23,7 +24,7 @@ from pyspark.sql import DataFrame
 
 from chronorank.llm.store import pick, texts
 
-MEMO_PIECES = 400_000
+MEMO_PIECES = 500_000
 #: Code points of older blocks, on whose classes all Unicode versions agree; other texts are cut by the library.
 SETTLED = regex.compile(r"[^\u0000-ԯ -⁯぀-ゖ゠-ヿ一-龿가-힣]")
 #: The pattern and contractions of byte-level byte-pair encoding.
@@ -65,7 +66,7 @@ class PrefixCounter:
             parts.append((a, b))
         self.longest = max(map(len, self.token))
         self.left, self.right = ([self._spine(t, parts, side) for t in range(len(parts))] for side in (0, 1))
-        self.apart: dict[tuple[int, int], bool] = {}
+        self.apart: dict[int, bool] = {}  # key: left token * number of tokens + right token
         self.memo: dict[str, bytes] = {}
 
     @staticmethod
@@ -80,33 +81,41 @@ class PrefixCounter:
 
     def stays_apart(self, a: int, b: int) -> bool:
         """No merge across the cut comes before the merges that use up its two ends; equal ranks go left first."""
-        known = self.apart.get((a, b))
-        if known is None:
-            merge = self.merge.get
-            known = not any(
-                (rank := merge((x, y))) is not None and rank < x_end and rank <= y_end for x, x_end in self.right[a] for y, y_end in self.left[b]
-            )
-            if len(self.apart) > 2 * MEMO_PIECES:
-                self.apart.clear()
-            self.apart[a, b] = known
-        return known
+        merge = self.merge.get
+        for x, x_end in self.right[a]:
+            for y, y_end in self.left[b]:
+                rank = merge((x, y))
+                if rank is not None and rank < x_end and rank <= y_end:
+                    return False
+        return True
 
     def piece(self, text: str) -> bytes:
         """Token counts, as unsigned 32-bit integers, of the prefixes of one piece that end after each code point."""
         s = text.encode()
-        n, token, apart = len(s), self.token, self.stays_apart
+        n, token, apart, size, longest = len(s), self.token.get, self.apart, len(self.left), self.longest
+        if len(apart) > 2 * MEMO_PIECES:
+            apart.clear()
         last, count = [0] * (n + 1), [0] * (n + 1)
         for i in range(1, n + 1):
-            for j in range(max(0, i - self.longest), i):
-                t = token.get(s[j:i])
-                if t is not None and (j == 0 or apart(last[j], t)):
+            for j in range(i - 1, i - longest - 1 if i > longest else -1, -1):
+                t = token(s[j:i])
+                if t is not None:
+                    if j:
+                        key = last[j] * size + t
+                        known = apart.get(key)
+                        if known is None:
+                            known = apart[key] = self.stays_apart(last[j], t)
+                        if not known:
+                            continue
                     last[i], count[i] = t, count[j] + 1
                     break
+        if text.isascii():
+            counts = count[1:]
+            if text in LONG_CONTRACTIONS:
+                counts[1] = 2
+            return array("I", counts).tobytes()
         ends = [i for i in range(1, n + 1) if i == n or s[i] & 0xC0 != 0x80]
-        counts = [count[i] for i in ends]
-        if text in LONG_CONTRACTIONS:
-            counts[1] = 2
-        return np.array(counts, "<u4").tobytes()
+        return array("I", [count[i] for i in ends]).tobytes()
 
     def cut(self, text: str) -> list[str]:
         if SETTLED.search(text):
@@ -117,18 +126,18 @@ class PrefixCounter:
         """Counts of all prefixes of a text without special strings, the empty prefix first."""
         pieces = self.cut(text)
         memo = self.memo
-        new = {p for p in pieces if p not in memo}
-        if new:
-            if len(memo) + len(new) > MEMO_PIECES:
-                memo.clear()
-                new = set(pieces)
-            memo.update((p, self.piece(p)) for p in new)
-        within = np.frombuffer(b"".join(map(memo.__getitem__, pieces)), "<u4").astype(np.int64)
+        counts = list(map(memo.get, pieces))
+        for i, known in enumerate(counts):
+            if known is None:
+                counts[i] = known = self.piece(pieces[i])
+                if len(memo) < MEMO_PIECES:
+                    memo[pieces[i]] = known
+        within = np.frombuffer(b"".join(counts), "<u4").astype(np.int64)
         size = np.fromiter(map(len, pieces), np.int64, len(pieces))
         total = within[np.cumsum(size) - 1]
         out = np.concatenate([[0], within + np.repeat(np.cumsum(total) - total, size)])
         for run in RUN.finditer(text):
-            whole = memo.get(run[0]) or memo.setdefault(run[0], self.piece(run[0]))
+            whole = memo.get(run[0]) or self.piece(run[0])
             out[run.end()] = out[run.start()] + int.from_bytes(whole[-4:], "little")
         return out
 
