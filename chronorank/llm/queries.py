@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chronorank.llm import decontaminate, licences, line_dedup, mixing, quality, simhash, suffix_dedup, token_counts, token_store
+from chronorank.llm import decontaminate, fuzzy_lines, licences, line_dedup, mixing, quality, simhash, suffix_dedup, token_counts, token_store
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -35,6 +35,10 @@ def op5_mixing(spark, sf_dir):
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op6_fuzzy_lines(spark, sf_dir):
+    return fuzzy_lines.report(table(spark, sf_dir, "documents"))
+
+
 def op7_licences(spark, sf_dir):
     return licences.scan(table(spark, sf_dir, "documents")).select("doc_id", "unit", "licence", F.round("dice", 6).alias("dice"))
 
