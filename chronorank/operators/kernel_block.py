@@ -10,8 +10,9 @@ from pyspark.sql import functions as F
 from chronorank.plans.blocks import lane_schedule
 
 
-def rank_block(src, dst, lo, hi, windows, *, lanes=1, lane_order="region", start="warm", alpha=0.15, tol=1e-6, max_iter=100, norm="l1", dangling="drop", scope="active"):
-    """Lists (win, vertices, ranks, iterations) for ``windows`` of one piece. One pass over the edges serves all lanes."""
+def rank_block(src, dst, lo, hi, windows, *, lanes=1, lane_order="region", start="warm", alpha=0.15, tol=1e-6, max_iter=100, norm="l1", dangling="drop", scope="active", known=None):
+    """Lists (win, vertices, ranks, iterations) for ``windows`` of one piece. One pass over the edges serves all lanes.
+    ``known`` (vertex to rank) warms the first batch's lanes as the window before would."""
     vs, inv = np.unique(np.concatenate([src, dst]), return_inverse=True)
     by = np.argsort(inv[len(src) :], kind="stable")
     s, d = inv[: len(src)][by], inv[len(src) :][by]
@@ -19,6 +20,10 @@ def rank_block(src, dst, lo, hi, windows, *, lanes=1, lane_order="region", start
     heads = np.flatnonzero(np.concatenate([[True], d[1:] != d[:-1]])) if len(d) else np.zeros(0, np.int64)
     targets = d[heads]
     out, old, old_in = [], None, None
+    if known:
+        had = np.isin(vs, np.fromiter(known, np.int64, len(known)))
+        old_in = had[:, None]
+        old = np.where(had, [known.get(v, 0.0) for v in vs.tolist()], 0.0)[:, None]
     for batch in lane_schedule(windows, lanes, lane_order):
         k = len(batch)
         wins = np.array([-1 if w is None else w for w in batch])
@@ -61,7 +66,7 @@ def rank_block(src, dst, lo, hi, windows, *, lanes=1, lane_order="region", start
             if w is not None:
                 keep = active[:, j]
                 out.append((w, vs[keep], x[keep, j], int(its[j])))
-        if old is None or k != old.shape[1]:
+        if old is None or x.shape != np.shape(old):
             old, old_in = x, active
         else:  # an idle lane keeps what it had
             old, old_in = np.where(wins >= 0, x, old), np.where(wins >= 0, active, old_in)
@@ -93,7 +98,7 @@ def pagerank_exact(edges: DataFrame, alpha=0.15, dangling="drop") -> DataFrame:
         vs, r = exact_ranks(pdf.src.tolist(), pdf.dst.tolist(), alpha, dangling)
         return pd.DataFrame({"v": vs, "rank": r})
 
-    return edges.select("src", "dst").groupBy(F.lit(0)).applyInPandas(solve, "v long, rank double")
+    return edges.select("src", "dst", F.lit(0).alias("one")).groupBy("one").applyInPandas(solve, "v long, rank double")
 
 
 def rank_chunks(blocks: DataFrame, pieces: list[tuple[int, int, int]], **options) -> DataFrame:

@@ -90,7 +90,7 @@ def steps_sql(k: int, dangling="drop", vertices=VX, start="select vx.win, v, cas
 
 
 def ranks_sql(rel, grid, k=K, dangling="drop", directed=True, vertices=VX, extra=""):
-    return f"with {windows_sql(rel, grid, directed)},\n{extra}{steps_sql(k, dangling, vertices)}\nselect cast(win as integer) win, v, round(p, 9) rank from r{k}"
+    return f"with {windows_sql(rel, grid, directed)},\n{extra}{steps_sql(k, dangling, vertices)}\nselect cast(win as integer) win, v, floor(p * 1e9 + 0.37) / 1e9 rank from r{k}"
 
 
 def chain_sql(rel, grid, cold, k):
@@ -110,11 +110,16 @@ c{w}_0 as materialized (select v.v, coalesce((select count(*) from o{w})::double
                 f"""c{w}_{i} as materialized (select v.v, 0.15::double / n + 0.85::double * coalesce(s, 0) p from (select v from vx where win = {w}) v left join
   (select ed.dst v, sum(p / d) s from ed join c{w}_{i - 1} r on r.v = ed.src join dg on dg.win = {w} and dg.v = ed.src where ed.win = {w} group by 1) s using (v), (select n from nn where win = {w}))"""
             )
-    return f"with {', '.join(out)}\n" + " union all ".join(f"select {w} win, v, round(p, 9) rank from c{w}_{k}" for w in range(grid.count))
+    return f"with {', '.join(out)}\n" + " union all ".join(f"select {w} win, v, floor(p * 1e9 + 0.37) / 1e9 rank from c{w}_{k}" for w in range(grid.count))
+
+
+def nine(column):
+    """Nine digits, cut off the midpoints on which exact decimals of two engines would fall to either side."""
+    return F.floor(F.col(column) * F.lit(1e9) + 0.37) / F.lit(1e9)
 
 
 def rounded(df):
-    return df.select("win", "v", F.round("rank", 9).alias("rank"))
+    return df.select("win", "v", nine("rank").alias("rank"))
 
 
 # ---------------------------------------------------------------- event relations
@@ -365,10 +370,10 @@ def _(spark, sf):
     return rounded(streaming_rank(RELATIONS["handover"](spark, sf), WindowGrid(0, 10 * DAY, 10 * DAY, 1), update="frontier", tol=1e-8))
 
 
-@query("pagerank_one_graph_k", f"""with ed as materialized (select distinct 0 win, src, dst from ({REL['handover']}) where ts between 0 and {10 * DAY}), {steps_sql(K)} select v, round(p, 9) rank from r{K}""")
+@query("pagerank_one_graph_k", f"""with ed as materialized (select distinct 0 win, src, dst from ({REL['handover']}) where ts between 0 and {10 * DAY}), {steps_sql(K)} select v, floor(p * 1e9 + 0.37) / 1e9 rank from r{K}""")
 def _(spark, sf):
     r = pagerank(tp.window_graph(RELATIONS["handover"](spark, sf), 0, 10 * DAY), **KERNEL)
-    return r.select("v", F.round("rank", 9).alias("rank"))
+    return r.select("v", nine("rank").alias("rank"))
 
 
 @query("pagerank_exact", f"""with ed as materialized (select distinct 0 win, src, dst from ({REL['nation_flow']})), {steps_sql(40)} select v, round(p, 7) rank from r40""")
@@ -383,7 +388,7 @@ for _norm in ("l1", "l2", "linf"):
 
 
 @query("warm_vector", f"""with {windows_sql('handover', G8)}, {steps_sql(4)}, o as (select vx.win, vx.v, r.p from vx join r4 r on r.win = vx.win - 1 and r.v = vx.v), t as (select win, sum(p) s, count(*) c from o group by 1)
-select cast(vx.win as integer) win, vx.v, round(coalesce(c::double / n * p / s, 1.0::double / n), 9) rank from vx join nn using (win) left join o on o.win = vx.win and o.v = vx.v left join t on t.win = vx.win where vx.win > 0""")
+select cast(vx.win as integer) win, vx.v, floor(coalesce(c::double / n * p / s, 1.0::double / n) * 1e9 + 0.37) / 1e9 rank from vx join nn using (win) left join o on o.win = vx.win and o.v = vx.v left join t on t.win = vx.win where vx.win > 0""")
 def _(spark, sf):
     e = RELATIONS["handover"](spark, sf)
     r = rank_windows(e, G8, RunConfig(start="full"), tol=None, max_iter=4)
@@ -471,7 +476,7 @@ def _(spark, sf):
 
 # ---------------------------------------------------------------- downstream
 
-_R = f"{windows_sql('handover', G8)}, {steps_sql(K)}, pl as (select cast(win as integer) win, v, round(p, 9) rank, row_number() over (partition by win order by round(p, 9) desc, v) place from r{K})"
+_R = f"{windows_sql('handover', G8)}, {steps_sql(K)}, pl as (select cast(win as integer) win, v, floor(p * 1e9 + 0.37) / 1e9 rank, row_number() over (partition by win order by floor(p * 1e9 + 0.37) / 1e9 desc, v) place from r{K})"
 
 
 def _ranks8(spark, sf):
@@ -483,9 +488,9 @@ def _(spark, sf):
     return ds.top_k_per_window(_ranks8(spark, sf), 10)
 
 
-@query("rank_change", f"with {_R} select a.win, a.v, round(a.rank - b.rank, 8) delta, cast(b.place - a.place as integer) position_delta from pl a join pl b on a.win = b.win + 1 and a.v = b.v")
+@query("rank_change", f"with {_R} select a.win, a.v, round(a.rank - b.rank, 9) delta, cast(b.place - a.place as integer) position_delta from pl a join pl b on a.win = b.win + 1 and a.v = b.v")
 def _(spark, sf):
-    return ds.rank_change(_ranks8(spark, sf)).withColumn("delta", F.round("delta", 8))
+    return ds.rank_change(_ranks8(spark, sf)).withColumn("delta", F.round("delta", 9))
 
 
 @query("rank_series", f"with {_R} select v, max(rank) filter (win = 0) w0, max(rank) filter (win = 3) w3, max(rank) filter (win = 7) w7 from pl where win in (0, 3, 7) group by 1")
@@ -507,12 +512,12 @@ _E = f"{windows_sql('trade', E90)}, {steps_sql(4)}"
 
 
 @query("rank_by_nation_rollup", f"""with {_E}, m as (select 2 * c_custkey v, r_name region, n_name nation from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey)
-select cast(win as integer) win, region, nation, round(sum(round(p, 9)), 7) mass, count(*) n from r4 join m using (v) group by rollup (win, region, nation)""")
+select cast(win as integer) win, region, nation, round(sum(floor(p * 1e9 + 0.37) / 1e9), 9) mass, count(*) n from r4 join m using (v) group by rollup (win, region, nation)""")
 def _(spark, sf):
     r = rounded(rank_windows(RELATIONS["trade"](spark, sf), E90, RunConfig(start="full", lanes=4), tol=None, max_iter=4))
     n = table(spark, sf, "nation").join(F.broadcast(table(spark, sf, "region")), F.expr("n_regionkey = r_regionkey"))  # 25 and 5 rows
     m = table(spark, sf, "customer").join(F.broadcast(n), F.expr("c_nationkey = n_nationkey")).selectExpr("2 * c_custkey v", "r_name region", "n_name nation")
-    return ds.rank_rollup(r, m, ["region", "nation"]).withColumn("mass", F.round("mass", 7))
+    return ds.rank_rollup(r, m, ["region", "nation"]).withColumn("mass", F.round("mass", 9))
 
 
 @query("cube_metrics", f"select event_type, cast(user_id % 3 as integer) third, count(*) n, round(sum(value), 4) total from events group by cube (event_type, user_id % 3)")
