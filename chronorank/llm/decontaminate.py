@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chronorank.llm.store import checked_rows, new_path, pick, texts
+from chronorank.llm.store import checked_rows, new_path, pick, slices, texts
 
 #: Bytes that part words: all ASCII but letters and digits. Letters A-Z become a-z.
 PARTS = bytes(c if c >= 0x80 or chr(c).isdigit() or chr(c).islower() else c + 32 if chr(c).isupper() else 0x20 for c in range(256))
@@ -87,7 +87,7 @@ def build_index(docs: DataFrame, phrases, path: str, *, id_col="doc_id", text_co
     def run(batches):
         term, gap = phrases.value.term, phrases.value.window
         docs_, ids, first, size, total = [], [], ([], []), [], 0
-        for batch in (b.slice(at, 300) for b in batches for at in range(0, b.num_rows, 300)):
+        for batch in slices(batches, 300):
             for doc, text in zip(batch.column("doc_id").to_pylist(), texts(batch), strict=True):
                 ws = words(text)
                 got = np.array([*map(term.get, ws, repeat(-1))], np.int32)
@@ -216,7 +216,7 @@ def contamination(index: DataFrame, phrases) -> DataFrame:
 
     def run(batches):
         look = lookup.value
-        for row in (r for b in batches for r in _rows(b)):
+        for row in (r for b in slices(batches, 4) for r in _rows(b)):
             seg = Segment(row, look.n_terms, look.width)
             phrase, start = look.exact(seg)
             edge = np.zeros(seg.length + 1, np.int64)
@@ -247,7 +247,7 @@ def matches(index: DataFrame, phrases, slop: int | None = None) -> DataFrame:
 
     def run(batches):
         look = lookup.value
-        for row in (r for b in batches for r in _rows(b)):
+        for row in (r for b in slices(batches, 4) for r in _rows(b)):
             seg = Segment(row, look.n_terms, look.width)
             pairs = [look.exact(seg)] if slop is None else [(np.full(len(s), i), s) for i, s in look.near(seg, slop)]
             for phrase, start in pairs:

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chronorank.llm.store import materialize, texts
+from chronorank.llm.store import materialize, numbered, slices, texts
 
 MIN_WORDS = 5
 SEPARATORS = {"line": re.compile(rb"\n"), "paragraph": re.compile(rb"\n[ \t\r\f\v]*\n\s*")}
@@ -39,17 +39,17 @@ def digest(raw: bytes, min_words: int) -> bytes | None:
 
 
 def keyed(docs: DataFrame, id_col="doc_id", text_col="text", rank_col: str | None = None) -> DataFrame:
-    """(row, rank, doc_id, text), written once so that row numbers hold for every later use."""
+    """(row, rank, doc_id, text)."""
     rank = F.col(rank_col) if rank_col else F.col(id_col)
     named = docs.select(rank.alias("rank"), F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return materialize(named.withColumn("row", F.monotonically_increasing_id()), "keyed")
+    return numbered(named, "doc_id")
 
 
 def units(rows: DataFrame, unit: str, min_words: int) -> DataFrame:
     """(row, unit, start, stop, digest) of every unit of at least ``min_words`` words."""
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 500):
             out = [[], [], [], [], []]
             for row, text in zip(batch.column("row").to_pylist(), texts(batch), strict=True):
                 for k, (a, b) in enumerate(split_units(text, unit)):
@@ -78,7 +78,7 @@ def remove(rows: DataFrame, spans: DataFrame, unit: str) -> DataFrame:
     joined = rows.join(spans, "row", "left").select("doc_id", "text", "spans")
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 500):
             kept = []
             spans_of = [x or [] for x in batch.column("spans").to_pylist()]
             for text, spans_, null in zip(texts(batch), spans_of, batch.column("text").is_null().to_pylist(), strict=True):

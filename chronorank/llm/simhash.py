@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chronorank.llm.graph import components
-from chronorank.llm.store import materialize, partitions, pick, texts
+from chronorank.llm.store import materialize, partitions, pick, slices, texts
 
 SEED = 42
 HOT_BUCKET = 50_000
@@ -51,7 +51,7 @@ def fingerprints(docs: DataFrame, *, id_col="doc_id", text_col="text", shingle:
     source = pick(docs, id_col, text_col)
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 500):
             fps = np.array([fingerprint(t, shingle) for t in texts(batch)], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(fps)], ["doc_id", "fp"])
 

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import tempfile
 import uuid
 
@@ -54,11 +57,40 @@ def pick(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
 
 
+def slices(batches, rows: int):
+    """Record batches of at most ``rows`` rows; at the end of the task, freed memory goes back to the system, since idle
+    workers share their executor's memory with the next stage."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def texts(batch: pa.RecordBatch, column: str = "text") -> list[bytes]:
     """UTF-8 bytes of a string column; null is empty."""
     return [x or b"" for x in batch.column(column).cast(pa.binary()).to_pylist()]
 
 
+def tidy(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files of plans that are done: it does so when the driver collects its garbage."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
+def numbered(docs: DataFrame, id_col: str, name: str = "row") -> DataFrame:
+    """``docs`` with a long column that names each row and holds in every later read.
+
+    Integer ids that are unique and never null serve as they are; otherwise rows are numbered and written once.
+    """
+    if docs.schema[id_col].dataType.typeName() in ("long", "integer"):
+        if docs.groupBy(F.col(id_col).alias("id")).agg(F.count("*").alias("n")).where("n > 1 or id is null").isEmpty():
+            return docs.withColumn(name, F.col(id_col).cast("long"))
+    return materialize(docs.withColumn(name, F.monotonically_increasing_id()), "numbered")
+
+
 def checked_rows(df: DataFrame, bound: int, what: str) -> list:
     """Collect a table whose size is bounded by a parameter; raise beyond the bound."""
     rows = df.limit(bound + 1).collect()

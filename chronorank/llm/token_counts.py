@@ -22,7 +22,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from chronorank.llm.store import pick, texts
+from chronorank.llm.store import pick, slices, texts
 
 MEMO_PIECES = 500_000
 #: Code points of older blocks, on whose classes all Unicode versions agree; other texts are cut by the library.
@@ -171,17 +171,15 @@ def prefix_counts(docs: DataFrame, path: str, limit: int, *, id_col="doc_id", te
 
     def run(batches):
         model = counter(path)
-        for batch in batches:
-            for at in range(0, batch.num_rows, 500):
-                part = batch.slice(at, 500)
-                raw = texts(part)
-                rows = [model.prefixes(t.decode()) for t in raw]
-                total = [int(r[-1]) for r in rows]
-                cut = [len(r) - 1 if n <= limit else int(np.flatnonzero(r <= limit)[-1]) for r, n in zip(rows, total, strict=True)]
-                cols = [part.column("doc_id"), pa.array(map(len, raw), pa.int64()), pa.array(total, pa.int64()), pa.array([n > limit for n in total]), pa.array(cut, pa.int64())]
-                if store:
-                    cols.append(pa.array([r.astype("<u4").tobytes() for r in rows], pa.binary()))
-                yield pa.RecordBatch.from_arrays(cols, names)
+        for part in slices(batches, 500):
+            raw = texts(part)
+            rows = [model.prefixes(t.decode()) for t in raw]
+            total = [int(r[-1]) for r in rows]
+            cut = [len(r) - 1 if n <= limit else int(np.flatnonzero(r <= limit)[-1]) for r, n in zip(rows, total, strict=True)]
+            cols = [part.column("doc_id"), pa.array(map(len, raw), pa.int64()), pa.array(total, pa.int64()), pa.array([n > limit for n in total]), pa.array(cut, pa.int64())]
+            if store:
+                cols.append(pa.array([r.astype("<u4").tobytes() for r in rows], pa.binary()))
+            yield pa.RecordBatch.from_arrays(cols, names)
 
     names = ["doc_id", "n_bytes", "n_tokens", "over_limit", "cut_chars", *["prefixes"] * store]
     kind = source.schema["doc_id"].dataType.simpleString()

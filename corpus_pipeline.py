@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from chronorank.llm import decontaminate, mixing, quality, simhash, token_store
-from chronorank.llm.store import materialize
+from chronorank.llm.store import materialize, numbered
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -15,14 +15,9 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     return quality.keep_good(docs)
 
 
-def numbered(docs: DataFrame) -> DataFrame:
-    """``docs`` with a row number, written once so that it holds: doc_ids may repeat or be null, rows may be equal."""
-    return materialize(docs.withColumn("_row", F.monotonically_increasing_id()), "numbered")
-
-
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document with the smallest doc_id of every component of near-copies."""
-    rows = numbered(docs)
+    rows = numbered(docs, "doc_id", "_row")
     ids = rows.select(F.struct("doc_id", "_row").alias("id"), "text")
     first = simhash.near_duplicates(ids, 4, id_col="id").where("doc_id = component_id").select("doc_id._row")
     return rows.join(first, "_row", "left_semi").select(*docs.columns)
@@ -30,7 +25,7 @@ def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a passage of the benchmark."""
-    rows = numbered(docs)
+    rows = numbered(docs, "doc_id", "_row")
     found = decontaminate.scan(rows, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), id_col="_row")
     dirty = found.where("n_hit > 0").select(F.col("doc_id").alias("_row"))
     return rows.join(dirty, "_row", "left_anti").select(*docs.columns)
@@ -38,7 +33,7 @@ def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str)
 
 def source_mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as many times as the mix takes it."""
-    rows = numbered(docs)
+    rows = numbered(docs, "doc_id", "_row")
     mixed = mixing.mix(rows, id_col="_row").select(F.col("doc_id").alias("_row"), "copies").where("copies > 0")
     return rows.join(mixed, "_row").withColumn("_copy", F.explode(F.expr("sequence(1, cast(copies as int))"))).select(*docs.columns)
 
