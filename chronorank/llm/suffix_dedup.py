@@ -30,14 +30,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chronorank.llm.store import drop, materialize, partitions, texts
+from chronorank.llm.store import drop, materialize, numbered, partitions, slices, texts, tidy
 
 LENGTH = 400
 GRAM = 120
 EDGE = 16
 HOT = 50_000
 #: Snippets that one chain of merges takes, and those of one shard.
-CHUNK, SHARD = 40_000, 10_000
+CHUNK, SHARD = 20_000, 5_000
 _BASES = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
 _POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
@@ -207,7 +207,7 @@ def _span_list(*cols):
 
 def find_runs(rows: DataFrame) -> DataFrame:
     def run(batches):
-        for batch in (b.slice(at, 300) for b in batches for at in range(0, b.num_rows, 300)):
+        for batch in slices(batches, 300):
             own, at, n, anchor, g, f1, f2 = anchor_runs(texts(batch))
             cols = [batch.column("row").take(pa.array(own)), pa.array(at.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(anchor.astype(np.int32))]
             yield pa.RecordBatch.from_arrays(cols + [pa.array(x.view(np.int64)) for x in (g, f1, f2)], names)
@@ -220,7 +220,7 @@ def cut_snippets(held: DataFrame) -> DataFrame:
     """(row, at, c1, c2, left, right) for every core at a multiple of EDGE before an undecided run's anchor."""
 
     def run(batches):
-        for batch in (b.slice(at, 100) for b in batches for at in range(0, b.num_rows, 100)):
+        for batch in slices(batches, 100):
             out = [[] for _ in range(6)]
             for row, text, runs in zip(batch.column("row").to_pylist(), texts(batch), batch.column("open").to_pylist(), strict=True):
                 if not runs:
@@ -268,7 +268,7 @@ def merged_masks(snippets: DataFrame) -> DataFrame:
 
     def run(batches):
         c1, c2, left, right = np.zeros(0, np.int64), np.zeros(0, np.int64), [], []
-        for batch in batches:
+        for batch in slices(batches, 5_000):
             c1, c2 = np.concatenate([c1, batch.column("c1").to_numpy()]), np.concatenate([c2, batch.column("c2").to_numpy()])
             left, right = left + batch.column("left").to_pylist(), right + batch.column("right").to_pylist()
             while len(c1) > CHUNK:  # whole cores only; a core has HOT snippets at most
@@ -318,7 +318,7 @@ def repeated_windows(snippets: DataFrame) -> DataFrame:
 def dedup(docs: DataFrame, *, id_col="doc_id", text_col="text", with_text=False) -> DataFrame:
     """Per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans (removed, in byte offsets), and the text if asked for."""
     picked = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    rows = materialize(picked.withColumn("row", F.monotonically_increasing_id()), "rows")
+    rows = numbered(picked, "doc_id")
     runs = materialize(find_runs(rows), "runs")
     kinds = runs.groupBy("g", "f1", "f2").agg(F.count("*").alias("n_runs"), F.min(F.struct("row", "at", "n", "anchor")).alias("one"))
     kinds = materialize(kinds, "kinds")
@@ -332,6 +332,7 @@ def dedup(docs: DataFrame, *, id_col="doc_id", text_col="text", with_text=False)
     done = whole.groupBy("row").agg(_span_list("start", "stop").alias("done"))
     lists = done.join(per_row, "row", "full")
     held = materialize(rows.select("row", "text").join(lists, "row"), "held")
+    tidy(docs.sparkSession)
     snippets = materialize(cut_snippets(held.where("open is not null").select("row", "text", "open")), "snippets")
     edges = repeated_windows(snippets).groupBy("row").agg(_span_list("start", "stop").alias("edges"))
     drop(kinds)
@@ -352,7 +353,7 @@ def dedup(docs: DataFrame, *, id_col="doc_id", text_col="text", with_text=False)
 
 def _apply(joined: DataFrame, with_text: bool) -> DataFrame:
     def run(batches):
-        for batch in (b.slice(at, 300) for b in batches for at in range(0, b.num_rows, 300)):
+        for batch in slices(batches, 300):
             rows = []
             for row, text, done, edges in zip(batch.column("row").to_pylist(), texts(batch), batch.column("done").to_pylist(), batch.column("edges").to_pylist(), strict=True):
                 step = np.zeros(len(text) + 1, np.int64)
