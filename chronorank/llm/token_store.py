@@ -17,6 +17,7 @@ from __future__ import annotations
 import json
 import re
 import zlib
+from array import array
 from collections.abc import Iterator
 from itertools import chain
 
@@ -26,16 +27,20 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chronorank.llm.store import checked_rows, materialize, new_path, partitions, pick, texts
+from chronorank.llm.store import checked_rows, drop, materialize, new_path, partitions, pick, slices, texts
 
 BLOCK = 1 << 16
 STRIDE = 64
 MAX_LENGTH = 18
-MEMO_WORDS = 200_000
+MEMO_WORDS = 300_000
+HOT_WORDS = 40_000
 
 _ENCODERS: dict = {}
-#: Words of one known letter piece and, perhaps, one piece of punctuation.
-PLAIN = re.compile("([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,;:!?|]?)")
+#: Words whose pieces are plain to see: runs of letters, single digits, runs of ASCII punctuation but the apostrophe.
+LETTERS, MARKS = "A-Za-zÀ-ÖØ-öø-ÿ", r"!-&(-/:-@\[-`{-~"
+PLAIN = re.compile(f"([{LETTERS}]+)([{MARKS}]*)")
+MIXED = re.compile(f"[{LETTERS}0-9{MARKS}]+")
+PIECES = re.compile(f"[{LETTERS}]+|[0-9]|[{MARKS}]+")
 
 
 def byte_letters() -> str:
@@ -56,6 +61,7 @@ class Encoder:
         self.library = Tokenizer.from_file(path)
         self.model = self.library.model
         self.kind = "<u2" if self.library.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "<u4"
+        self.hot: dict[bytes, bytes] = {}  # the first, hence commonest, words: small enough for the processor's cache
         self.words: dict[bytes, bytes] = {}
         self.pieces: dict[str, bytes] = {}
         steps = [n["type"] for n in (spec["normalizer"] or {}).get("normalizers", [])]
@@ -71,7 +77,7 @@ class Encoder:
         got = self.pieces.get(text)
         if got is None:
             shown = text.encode().decode("latin-1").translate(self.letters)
-            got = np.array([t.id for t in self.model.tokenize(shown)], self.kind).tobytes()
+            got = array("H" if self.kind == "<u2" else "I", [t.id for t in self.model.tokenize(shown)]).tobytes()
             if len(self.pieces) < MEMO_WORDS:
                 self.pieces[text] = got
         return got
@@ -81,20 +87,27 @@ class Encoder:
         space-separated words in a row. Words met early, the frequent ones, stay in a memo of bounded size."""
         split = [d.split() for d in docs]
         flat = list(chain.from_iterable(split))
-        out = list(map(self.words.get, flat))
-        missing = [i for i, v in enumerate(out) if v is None]
+        out = list(map(self.hot.get, flat))
+        cold = [i for i, v in enumerate(out) if v is None]
+        names = [flat[i] for i in cold]
+        found = list(map(self.words.get, names))
         got: dict[bytes, bytes] = {}
         rest = []
-        for w in dict.fromkeys([flat[i] for i in missing]):
-            plain = self.has_plain and PLAIN.fullmatch(w.decode())
+        for w in dict.fromkeys([w for w, v in zip(names, found, strict=True) if v is None]):
+            text = w.decode()
+            plain = self.has_plain and PLAIN.fullmatch(text)
             if plain:
                 got[w] = self.piece(plain[1].lower()) + (self.piece(plain[2]) if plain[2] else b"")
+            elif self.has_plain and "<|" not in text and MIXED.fullmatch(text):
+                got[w] = b"".join(map(self.piece, PIECES.findall(text.lower())))
             else:
                 rest.append(w)
         got.update(zip(rest, self.whole([w.decode() for w in rest]), strict=True))
-        for i in missing:
-            out[i] = got[flat[i]]
-        if len(self.words) < MEMO_WORDS:
+        for i, w, v in zip(cold, names, found, strict=True):
+            out[i] = got[w] if v is None else v
+        if len(self.hot) < HOT_WORDS:
+            self.hot.update(got)
+        elif len(self.words) < MEMO_WORDS:
             self.words.update(got)
         ends = np.cumsum([len(ws) for ws in split]).tolist()
         return [b"".join(out[e - len(ws) : e]) for e, ws in zip(ends, split, strict=True)]
@@ -119,13 +132,11 @@ def tokenize(docs: DataFrame, path: str, end_id: int, *, id_col="doc_id", text_c
     def run(batches: Iterator[pa.RecordBatch]):
         coder = encoder(path)
         end = np.array([end_id], coder.kind).tobytes()
-        for batch in batches:
-            for at in range(0, batch.num_rows, 300):
-                part = batch.slice(at, 300)
-                raw = texts(part)
-                ids = [x + end for x in (coder.by_word(raw) if by_word else coder.whole([t.decode() for t in raw]))]
-                n = [len(x) // len(end) for x in ids]
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(ids, pa.binary()), pa.array(n, pa.int64())], ["doc_id", "ids", "n_tokens"])
+        for part in slices(batches, 300):
+            raw = texts(part)
+            ids = [x + end for x in (coder.by_word(raw) if by_word else coder.whole([t.decode() for t in raw]))]
+            n = [len(x) // len(end) for x in ids]
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(ids, pa.binary()), pa.array(n, pa.int64())], ["doc_id", "ids", "n_tokens"])
 
     kind = source.schema["doc_id"].dataType.simpleString()
     return source.mapInArrow(run, f"doc_id {kind}, ids binary, n_tokens long")
@@ -136,9 +147,8 @@ def count_ids(tokens: DataFrame) -> DataFrame:
 
     def run(batches):
         total = np.zeros(0, np.int64)
-        for batch in batches:
-            for at in range(0, batch.num_rows, 300):
-                part = batch.slice(at, 300)
+        for part in slices(batches, 300):
+            if part.num_rows:
                 n = np.bincount(np.concatenate([ids_of(*x) for x in zip(part.column("ids").to_pylist(), part.column("n_tokens").to_pylist(), strict=True)]))
                 total, n = (total, n) if len(total) >= len(n) else (n, total)
                 total[: len(n)] += n
@@ -216,12 +226,11 @@ def pack(ids: np.ndarray, code: np.ndarray, length: np.ndarray) -> tuple[bytes,
     ends = np.cumsum(bits)
     at = ends - bits
     total = int(ends[-1])
-    word = code[ids] << (32 - bits - (at & 7)).astype(np.uint64)
-    out = np.zeros(total // 8 + 5, np.float64)
-    for k in range(4):
-        part = (word >> np.uint64(24 - 8 * k)) & np.uint64(255)
-        out += np.bincount((at >> 3) + k, weights=part, minlength=len(out))[: len(out)]
-    return out[: (total + 7) // 8].astype(np.uint8).tobytes(), at[::STRIDE].astype("<u4"), total
+    word = code[ids] << (64 - bits - (at & 31)).astype(np.uint64)
+    place, n = at >> 5, total // 32 + 2
+    # Codes don't overlap, so sums are unions; sums of 32 bits are exact in doubles.
+    out = np.bincount(place, (word >> np.uint64(32)).astype(np.float64), n) + np.bincount(place + 1, (word & np.uint64(0xFFFFFFFF)).astype(np.float64), n)
+    return out.astype(np.uint64).astype(">u4").tobytes()[: (total + 7) // 8], at[::STRIDE].astype("<u4"), total
 
 
 def unpack(payload: bytes, marks: np.ndarray, n: int, width: int, table: np.ndarray) -> np.ndarray:
@@ -268,7 +277,7 @@ def write_store(docs: DataFrame, out: str, path: str, end_id: int, *, id_col="do
             block, first, held, pieces, size = block + 1, first + len(ids), [], [], 0
             return row
 
-        for batch in (b.slice(at, 300) for b in batches for at in range(0, b.num_rows, 300)):
+        for batch in slices(batches, 300):
             rows = []
             for doc, raw, n_tokens in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "ids", "n_tokens")), strict=True):
                 ids, at = ids_of(raw, n_tokens), 0
@@ -291,6 +300,7 @@ def write_store(docs: DataFrame, out: str, path: str, end_id: int, *, id_col="do
     n = partitions(spark)
     ordered = tokens.withColumn("tie", F.xxhash64("ids")).repartitionByRange(n, "doc_id", "tie").sortWithinPartitions("doc_id", "tie")
     ordered.select("doc_id", "ids", "n_tokens").mapInArrow(run, spec).write.parquet(f"{out}/blocks")
+    drop(tokens)
     sizes = spark.read.parquet(f"{out}/blocks").groupBy("shard").agg(F.sum("n_tokens").alias("n")).orderBy("shard")
     sums, total = [], 0
     for r in checked_rows(sizes, 10_000_000, "shards"):
@@ -303,6 +313,9 @@ def write_store(docs: DataFrame, out: str, path: str, end_id: int, *, id_col="do
 def shift_crc(crc: int, n_bytes: int) -> int:
     """CRC-32 after ``n_bytes`` zero bytes more, without its pre- and post-conditioning: powers of one GF(2) matrix."""
 
+    if not n_bytes:
+        return crc
+
     def times(m, v):
         out, i = 0, 0
         while v:
@@ -333,7 +346,7 @@ def read_pieces(spark: SparkSession, store: str, with_ids: bool = False) -> Data
     def run(batches):
         codes = Codebook(*book.value)
         lookup = codes.table()
-        for batch in batches:
+        for batch in slices(batches, 4):
             for b in range(batch.num_rows):
                 r = {c: batch.column(c)[b].as_py() for c in batch.schema.names}
                 ids = unpack(r["payload"], np.frombuffer(r["marks"], "<u4"), r["n_tokens"], codes.width, lookup)

@@ -91,7 +91,12 @@ def test_plain_words_equal_the_library():
     coder, tok = ts.Encoder(PATH), Tokenizer.from_file(PATH)
 
     @settings(max_examples=400, deadline=None)
-    @given(st.text(alphabet=st.one_of(st.sampled_from("abzABZéÉßÿµªº.,;:!?|'’19 \n"), st.characters(codec="utf-8")), max_size=25))
+    @given(
+        st.one_of(
+            st.text(alphabet=st.one_of(st.sampled_from("abzABZéÉßÿµªº.,;:!?|'’19<>[]_`~@#% \n"), st.characters(codec="utf-8")), max_size=25),
+            st.lists(st.sampled_from(["<|endoftext|>", "a1b", "x.y", "it's", "%%%", "12,5", "Straße", "<|", "|>", " "]), max_size=7).map("".join),
+        )
+    )
     def check(text):
         got = coder.by_word([text.encode()])[0]
         assert np.frombuffer(got, coder.kind).tolist() == tok.encode(text, add_special_tokens=False).ids
