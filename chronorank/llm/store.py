@@ -6,6 +6,7 @@ import contextlib
 import ctypes
 import gc
 import tempfile
+import time
 import uuid
 
 import pyarrow as pa
@@ -78,6 +79,7 @@ def tidy(spark: SparkSession) -> None:
     """Let Spark delete the shuffle files of plans that are done: it does so when the driver collects its garbage."""
     gc.collect()
     spark._jvm.System.gc()
+    time.sleep(0.3)  # its cleaner works in the background
 
 
 def numbered(docs: DataFrame, id_col: str, name: str = "row") -> DataFrame:

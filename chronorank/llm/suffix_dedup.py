@@ -38,6 +38,8 @@ EDGE = 16
 HOT = 50_000
 #: Snippets that one chain of merges takes, and those of one shard.
 CHUNK, SHARD = 20_000, 5_000
+#: Bytes that are hashed at once; longer texts go in overlapping segments, shorter ones together.
+SEGMENT = 1 << 19
 _BASES = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
 _POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
@@ -205,12 +207,31 @@ def _span_list(*cols):
     return F.collect_list(F.struct(*cols))
 
 
+def segments(docs: list[bytes], length: int, most: int):
+    """Groups of (document, offset, bytes): every window of every text lies in one segment. A run that a border cuts is
+    only less likely to be settled early."""
+    group, size = [], 0
+    for i, text in enumerate(docs):
+        for at in range(0, len(text) - length + 1, most):
+            part = text[at : at + most + length - 1]
+            group.append((i, at, part))
+            size += len(part)
+            if size >= most:
+                yield group
+                group, size = [], 0
+    if group:
+        yield group
+
+
 def find_runs(rows: DataFrame) -> DataFrame:
     def run(batches):
         for batch in slices(batches, 300):
-            own, at, n, anchor, g, f1, f2 = anchor_runs(texts(batch))
-            cols = [batch.column("row").take(pa.array(own)), pa.array(at.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(anchor.astype(np.int32))]
-            yield pa.RecordBatch.from_arrays(cols + [pa.array(x.view(np.int64)) for x in (g, f1, f2)], names)
+            for group in segments(texts(batch), LENGTH, SEGMENT):
+                own, at, n, anchor, g, f1, f2 = anchor_runs([part for _, _, part in group])
+                doc, base = (np.array([x[k] for x in group], np.int64) for k in (0, 1))
+                at, anchor = at + base[own], anchor + base[own]
+                cols = [batch.column("row").take(pa.array(doc[own])), pa.array(at.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(anchor.astype(np.int32))]
+                yield pa.RecordBatch.from_arrays(cols + [pa.array(x.view(np.int64)) for x in (g, f1, f2)], names)
 
     names = ["row", "at", "n", "anchor", "g", "f1", "f2"]
     return rows.select("row", "text").mapInArrow(run, "row long, at int, n int, anchor int, g long, f1 long, f2 long")
@@ -231,9 +252,14 @@ def cut_snippets(held: DataFrame) -> DataFrame:
                 q = np.repeat(low, k) + np.arange(k.sum()) - np.repeat(np.cumsum(k) - k, k)
                 core = np.unique(np.repeat(anchor, k) - EDGE * q)
                 core = core[(core >= 0) & (core + LENGTH - EDGE <= len(text))]
-                data = np.frombuffer(text, np.uint8)
-                for c, v in zip(out, ([row] * len(core), core.tolist(), *(Hashes(data, b).spans(core, core + LENGTH - EDGE).view(np.int64).tolist() for b in _BASES)), strict=False):
-                    c += v
+                out[0] += [row] * len(core)
+                out[1] += core.tolist()
+                for base in range(0, len(text), SEGMENT):
+                    mine = core[np.searchsorted(core, base) : np.searchsorted(core, base + SEGMENT)] - base
+                    if len(mine):
+                        data = np.frombuffer(text[base : base + SEGMENT + LENGTH], np.uint8)
+                        for k, b in enumerate(_BASES):
+                            out[2 + k] += Hashes(data, b).spans(mine, mine + LENGTH - EDGE).view(np.int64).tolist()
                 out[4] += [text[max(0, c - EDGE) : c] for c in core.tolist()]
                 out[5] += [text[c + LENGTH - EDGE : c + LENGTH] for c in core.tolist()]
             kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.binary())
@@ -304,11 +330,14 @@ def repeated_windows(snippets: DataFrame) -> DataFrame:
     same = snippets.groupBy(*key).agg(F.count("*").alias("n"))
     cores = same.groupBy("c1", "c2").agg(F.count("*").alias("kinds"), F.sum("n").alias("total")).where("total > 1")
     known = materialize(same.join(cores, ["c1", "c2"]), "cores")
+    tidy(snippets.sparkSession)
     all_ = f"case when octet_length(left) + octet_length(right) < {EDGE} then 0L else aggregate(sequence(0, {EDGE}), 0L, (m, l) -> case when l <= octet_length(left) and {EDGE} - l <= octet_length(right) then m | shiftleft(1L, l) else m end) end"
     copies = known.where("n > 1").select(*key, F.expr(all_).alias("mask"))
     mixed = known.where("kinds > 1")
     found = merged_masks(mixed.where(F.col("kinds") <= HOT)).union(counted_masks(mixed.where(F.col("kinds") > HOT)))
     masks = copies.union(found.select(*key, "mask")).groupBy(*key).agg(F.expr("bit_or(mask)").alias("mask")).where("mask <> 0")
+    masks = materialize(masks, "masks")
+    tidy(snippets.sparkSession)
     hits = snippets.join(masks, key).select("row", "at", F.explode(F.expr(f"filter(sequence(0, {EDGE}), l -> (shiftright(mask, l) & 1) = 1)")).alias("l"))
     return hits.groupBy("row", "at").agg(F.min("l").alias("a"), F.max("l").alias("b"), F.sort_array(F.collect_list("l")).alias("ls")).select(
         "row", F.explode(F.expr(f"transform(ls, l -> struct(at - l as start, at - l + {LENGTH} as stop))")).alias("s")
@@ -322,6 +351,7 @@ def dedup(docs: DataFrame, *, id_col="doc_id", text_col="text", with_text=False)
     runs = materialize(find_runs(rows), "runs")
     kinds = runs.groupBy("g", "f1", "f2").agg(F.count("*").alias("n_runs"), F.min(F.struct("row", "at", "n", "anchor")).alias("one"))
     kinds = materialize(kinds, "kinds")
+    tidy(docs.sparkSession)
     copied = kinds.where("n_runs > 1").select("g", "f1", "f2")
     whole = runs.join(copied, ["g", "f1", "f2"], "left_semi").select("row", F.col("at").alias("start"), F.expr(f"at + n - 1 + {LENGTH}").alias("stop"))
     shared = kinds.groupBy("g").agg(F.count("*").alias("k")).where("k > 1").select("g")
@@ -333,9 +363,12 @@ def dedup(docs: DataFrame, *, id_col="doc_id", text_col="text", with_text=False)
     lists = done.join(per_row, "row", "full")
     held = materialize(rows.select("row", "text").join(lists, "row"), "held")
     tidy(docs.sparkSession)
-    snippets = materialize(cut_snippets(held.where("open is not null").select("row", "text", "open")), "snippets")
-    edges = repeated_windows(snippets).groupBy("row").agg(_span_list("start", "stop").alias("edges"))
+    drop(runs)
     drop(kinds)
+    snippets = materialize(cut_snippets(held.where("open is not null").select("row", "text", "open")), "snippets")
+    edges = materialize(repeated_windows(snippets).groupBy("row").agg(_span_list("start", "stop").alias("edges")), "edges")
+    drop(snippets)
+    tidy(docs.sparkSession)
     joined = held.select("row", "text", "done").join(edges, "row", "left")
     fixed = _apply(joined, with_text)
     plain = rows.select("row", "doc_id", F.octet_length("text").cast("long").alias("whole"), F.sha2("text", 256).alias("sha"), *[F.col("text").alias("old")] * with_text)

@@ -31,8 +31,9 @@ def test_matches_brute_force(docs):
     assert any(x[2] for x in want) and result(sd.dedup(docs)) == want
 
 
-@pytest.mark.parametrize("hot, shard", [(50_000, 10_000), (1, 10_000), (50_000, 2)])
-def test_edges(spark, monkeypatch, hot, shard):
+@pytest.mark.parametrize("hot, shard, segment", [(50_000, 10_000, 1 << 19), (1, 10_000, 1 << 19), (50_000, 2, 1 << 19), (50_000, 10_000, 700)])
+def test_edges(spark, monkeypatch, hot, shard, segment):
+    monkeypatch.setattr(sd, "SEGMENT", segment)
     monkeypatch.setattr(sd, "HOT", hot)
     monkeypatch.setattr(sd, "SHARD", shard)
     rng = np.random.default_rng(3)
