@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from chronorank.llm.graph import components
 from chronorank.llm.line_dedup import MIN_WORDS, keyed, split_units
-from chronorank.llm.store import drop, materialize, partitions, texts
+from chronorank.llm.store import drop, materialize, partitions, slices, texts, tidy
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 14, 5, 0.8
 ROUNDS = ((0, 1), (2, 3, 4), (5, 6, 7, 8, 9, 10, 11, 12, 13))
@@ -35,7 +35,7 @@ def lines(rows: DataFrame, unit: str, min_words: int) -> DataFrame:
     """(row, unit, start, stop, digest, line): ``line`` is the normalised text."""
 
     def run(batches):
-        for batch in (b.slice(at, 500) for b in batches for at in range(0, b.num_rows, 500)):
+        for batch in slices(batches, 500):
             out, of = [[] for _ in range(6)], []
             for i, (row, text) in enumerate(zip(batch.column("row").to_pylist(), texts(batch), strict=True)):
                 for k, (a, b) in enumerate(split_units(text, unit)):
@@ -92,14 +92,31 @@ def band_keys(lines_: list[str], bands) -> np.ndarray:
 
 
 def bucket_rows(distinct: DataFrame, bands) -> DataFrame:
+    """(key, ln) of every line and band whose key another line has too: keys meet once, in order, and lone ones leave."""
     def run(batches):
-        for batch in (b.slice(at, 2000) for b in batches for at in range(0, b.num_rows, 2000)):
+        for batch in slices(batches, 2000):
             if batch.num_rows:
                 keys = band_keys(batch.column("line").to_pylist(), bands)
                 ln = np.repeat(batch.column("ln").to_numpy(), len(bands))
                 yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(ln)], ["key", "ln"])
 
-    return distinct.select("ln", "line").mapInArrow(run, "key long, ln long")
+    def shared(batches):
+        last, out = None, None  # the row before, and whether it has gone out
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            key, ln = batch.column("key").to_numpy(), batch.column("ln").to_numpy()
+            same = np.concatenate([[last is not None and key[0] == last[0]], key[1:] == key[:-1]])
+            keep = same | np.append(same[1:], False)
+            k, n = key[keep], ln[keep]
+            if same[0] and not out:
+                k, n = np.append(k, last[0]), np.append(n, last[1])
+            last, out = (key[-1], ln[-1]), bool(keep[-1])
+            yield pa.RecordBatch.from_arrays([pa.array(k), pa.array(n)], ["key", "ln"])
+
+    every = distinct.select("ln", "line").mapInArrow(run, "key long, ln long")
+    dealt = every.repartition(partitions(distinct.sparkSession), "key").sortWithinPartitions("key")
+    return dealt.mapInArrow(shared, "key long, ln long")
 
 
 def forest(ids: list[int], tree: list[int], sets: list[frozenset]) -> list[tuple[int, int]]:
@@ -169,8 +186,10 @@ def similar_lines(distinct: DataFrame) -> DataFrame:
     edges, trees = None, None
     for bands in ROUNDS:
         buckets = materialize(bucket_rows(distinct, bands), "buckets")
+        tidy(distinct.sparkSession)
         found = materialize(open_buckets(buckets, distinct, trees), "found")
         drop(buckets)
+        tidy(distinct.sparkSession)
         edges = found if edges is None else edges.union(found)
         trees = components(edges)
     return trees
