@@ -74,7 +74,7 @@ def run_x2(spark, sf_dir, cases=(("burst", 4 * DAY, 2 * DAY), ("growth", 10 * DA
     return ms.metric_rows(spark, [r for i, c in enumerate(cases) for r in three_models(spark, sf_dir, f"x2-{i}", *c, windows)])
 
 
-def run_x3(spark, sf_dir, cases=(("handover", 2 * DAY, 12 * HOUR), ("handover", 10 * DAY, 12 * HOUR), ("topic", 4 * DAY, 2 * DAY), ("review", 90 * DAY, 30 * DAY)), tols=(1e-3, 1e-6, 1e-9)) -> DataFrame:
+def run_x3(spark, sf_dir, cases=(("handover", 2 * DAY, 12 * HOUR), ("handover", 10 * DAY, 12 * HOUR), ("topic", 4 * DAY, 2 * DAY), ("review", 90 * DAY, 30 * DAY)), tols=(1e-3, 1e-6, 1e-9), dangling="drop") -> DataFrame:
     """Warm against full start over window length and tolerance."""
     rows = []
     for rel, delta, slide in cases:
@@ -83,7 +83,7 @@ def run_x3(spark, sf_dir, cases=(("handover", 2 * DAY, 12 * HOUR), ("handover",
         for tol in tols:
             for start in ("full", "warm"):
                 c = RunConfig(partitioner="static", slots=1, start=start)
-                rows += _timed(f"x3-{rel}-{delta // HOUR}h-{tol:g}", start, {**_params(rel, g, c), "tol": tol}, lambda e=e, g=g, c=c, t=tol: rank_windows(e, g, c, tol=t, max_iter=200))
+                rows += _timed(f"x3-{rel}-{delta // HOUR}h-{tol:g}", start, {**_params(rel, g, c), "tol": tol}, lambda e=e, g=g, c=c, t=tol: rank_windows(e, g, c, tol=t, max_iter=200, dangling=dangling))
     return ms.metric_rows(spark, rows)
 
 
