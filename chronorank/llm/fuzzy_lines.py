@@ -21,11 +21,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chronorank.llm.graph import components
-from chronorank.llm.line_dedup import MIN_WORDS, keyed, split_units
+from chronorank.llm.line_dedup import keyed, split_units
 from chronorank.llm.store import drop, materialize, partitions, slices, texts, tidy
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 14, 5, 0.8
 ROUNDS = ((0, 1), (2, 3, 4), (5, 6, 7, 8, 9, 10, 11, 12, 13))
+MIN_WORDS = 5
 HOT = 10_000
 _MIX = np.random.default_rng(20).integers(1, 1 << 32, (2, BANDS * ROWS), dtype=np.uint64).astype(np.uint32)
 _MIX[0] |= 1

@@ -3,7 +3,7 @@
 A unit is normalised (case folded, white space collapsed) and digested to 128 bits. Digests are grouped over the
 whole corpus with a map-side combined minimum, the earliest ranked occurrence of each stays, and all others are
 removed. Every removed span keeps its byte offsets in the original text and names the document that holds the kept
-copy. Units of fewer than ``min_words`` words always stay.
+copy. Every unit with a word takes part; a caller's ``min_words`` above one lets shorter units stay.
 
 Null text has no units and stays null; repeated rows are documents of their own, later ones lose their units; null
 doc_ids rank first; an empty table gives no rows; other columns don't take part.
@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from chronorank.llm.store import materialize, numbered, slices, texts
 
-MIN_WORDS = 5
+MIN_WORDS = 1
 SEPARATORS = {"line": re.compile(rb"\n"), "paragraph": re.compile(rb"\n[ \t\r\f\v]*\n\s*")}
 
 

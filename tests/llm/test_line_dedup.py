@@ -60,3 +60,11 @@ def test_odd_rows(spark, odd, nothing):
 
 def test_paragraphs():
     assert ld.split_units(b"a\nb\n\n c\n  \nd", "paragraph") == [(0, 3), (6, 7), (11, 12)]
+
+
+@pytest.mark.parametrize("unit,gap", [("line", "\n"), ("paragraph", "\n\n")])
+def test_short_and_unspaced_units_go(spark, unit, gap):
+    rows = [(1, gap.join(["Share this", "x", "这是一行没有空格的文字，重复出现。", "own"])), (2, gap.join(["这是一行没有空格的文字，重复出现。", "", "share  THIS", "x", "more"]))]
+    got = ld.dedup(spark.createDataFrame(rows, "doc_id long, text string"), unit)
+    assert result(got) == brute(rows, unit, 1)
+    assert [r[2] for r in result(got)] == [0, 3]
