@@ -14,6 +14,9 @@ doc_ids rank first; an empty table gives no rows.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from typing import NamedTuple
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -28,6 +31,8 @@ SHINGLE, BANDS, ROWS, THRESHOLD = 5, 14, 5, 0.8
 ROUNDS = ((0, 1), (2, 3, 4), (5, 6, 7, 8, 9, 10, 11, 12, 13))
 MIN_WORDS = 5
 HOT = 10_000
+#: Words of a shingle of whole documents.
+WORDS = 5
 _MIX = np.random.default_rng(20).integers(1, 1 << 32, (2, BANDS * ROWS), dtype=np.uint64).astype(np.uint32)
 _MIX[0] |= 1
 
@@ -80,10 +85,14 @@ def band_keys(lines_: list[str], bands) -> np.ndarray:
     h = (h >> np.uint64(32)).astype(np.uint32)
     start = np.cumsum([0, *(len(x) + SHINGLE - 1 for x in lines_[:-1])])
     real = np.repeat(start - np.concatenate([[0], np.cumsum(size)[:-1]]), size) + np.arange(size.sum())
-    h, at = h[real], np.cumsum(size) - size
-    out = np.empty((len(lines_), len(bands)), np.uint64)
+    return _min_keys(h[real], np.cumsum(size) - size, bands)
+
+
+def _min_keys(h: np.ndarray, at: np.ndarray, bands) -> np.ndarray:
+    """Keys of the texts whose shingles' 32-bit hashes begin at ``at``."""
+    out = np.empty((len(at), len(bands)), np.uint64)
     for i, band in enumerate(bands):
-        key = np.full(len(lines_), band + 1, np.uint64)
+        key = np.full(len(at), band + 1, np.uint64)
         for p in range(band * ROWS, band * ROWS + ROWS):
             low = np.minimum.reduceat((h ^ _MIX[1, p]) * _MIX[0, p], at)
             key = (key ^ low.astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
@@ -92,12 +101,46 @@ def band_keys(lines_: list[str], bands) -> np.ndarray:
     return out.view(np.int64)
 
 
-def bucket_rows(distinct: DataFrame, bands) -> DataFrame:
+def word_shingles(text: str) -> np.ndarray:
+    """Distinct 64-bit hashes, in order, of every run of ``WORDS`` words (lower case, as in ``simhash``)."""
+    words = text.encode().lower().split()
+    grams = [b" ".join(words[i : i + WORDS]) for i in range(max(1, len(words) - WORDS + 1))]
+    return np.unique(np.array([xxhash.xxh64_intdigest(g) for g in grams], np.uint64))
+
+
+def word_band_keys(texts_: list[str], bands) -> np.ndarray:
+    sets = [word_shingles(x) for x in texts_]
+    return _min_keys((np.concatenate(sets) >> np.uint64(32)).astype(np.uint32), np.cumsum([0, *map(len, sets[:-1])]), bands)
+
+
+def similar_hashes(a: np.ndarray, b: np.ndarray) -> bool:
+    """As ``similar``, of ``word_shingles``."""
+    small, large = sorted((len(a), len(b)))
+    if small * 5 < large * 4:
+        return False
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both * 5 >= (len(a) + len(b) - both) * 4
+
+
+class Kind(NamedTuple):
+    """What a text is compared by: its set, its band keys, the check of two sets, texts hashed at once."""
+
+    sets: Callable
+    keys: Callable
+    similar: Callable
+    rows: int
+
+
+LINES = Kind(shingles, band_keys, similar, 2000)
+DOCUMENTS = Kind(word_shingles, word_band_keys, similar_hashes, 200)
+
+
+def bucket_rows(distinct: DataFrame, bands, kind: Kind = LINES) -> DataFrame:
     """(key, ln) of every line and band whose key another line has too: keys meet once, in order, and lone ones leave."""
     def run(batches):
-        for batch in slices(batches, 2000):
+        for batch in slices(batches, kind.rows):
             if batch.num_rows:
-                keys = band_keys(batch.column("line").to_pylist(), bands)
+                keys = kind.keys(batch.column("line").to_pylist(), bands)
                 ln = np.repeat(batch.column("ln").to_numpy(), len(bands))
                 yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(ln)], ["key", "ln"])
 
@@ -120,7 +163,7 @@ def bucket_rows(distinct: DataFrame, bands) -> DataFrame:
     return dealt.mapInArrow(shared, "key long, ln long")
 
 
-def forest(ids: list[int], tree: list[int], sets: list[frozenset]) -> list[tuple[int, int]]:
+def forest(ids: list[int], tree: list[int], sets: list, similar: Callable = similar) -> list[tuple[int, int]]:
     """Edges that connect whatever similar pairs connect, beyond the trees that are known to be connected.
 
     Lines of a tree compare with the lines outside it; a line found similar joins with its whole tree.
@@ -146,7 +189,7 @@ def forest(ids: list[int], tree: list[int], sets: list[frozenset]) -> list[tuple
     return out
 
 
-def open_buckets(buckets: DataFrame, distinct: DataFrame, trees: DataFrame | None) -> DataFrame:
+def open_buckets(buckets: DataFrame, distinct: DataFrame, trees: DataFrame | None, kind: Kind = LINES) -> DataFrame:
     """Forest edges (a, b) of the buckets whose lines are not all connected yet."""
     spark = distinct.sparkSession
     if trees is not None:
@@ -164,7 +207,7 @@ def open_buckets(buckets: DataFrame, distinct: DataFrame, trees: DataFrame | Non
         at, ids, tree, sets = None, [], [], []
 
         def solve():
-            found = forest(ids, tree, sets)
+            found = forest(ids, tree, sets, kind.similar)
             return pa.RecordBatch.from_arrays([pa.array([x[k] for x in found], pa.int64()) for k in (0, 1)], ["a", "b"])
 
         for batch in batches:
@@ -175,20 +218,20 @@ def open_buckets(buckets: DataFrame, distinct: DataFrame, trees: DataFrame | Non
                     at, ids, tree, sets = (key, pair), [], [], []
                 ids.append(ln)
                 tree.append(t)
-                sets.append(shingles(line))
+                sets.append(kind.sets(line))
         if len(ids) > 1:
             yield solve()
 
     return filled.mapInArrow(run, "a long, b long")
 
 
-def similar_lines(distinct: DataFrame) -> DataFrame:
+def similar_lines(distinct: DataFrame, kind: Kind = LINES) -> DataFrame:
     """(node, root) of the distinct lines (ln, line) that have a near-duplicate; root is the component's smallest ln."""
     edges, trees = None, None
     for bands in ROUNDS:
-        buckets = materialize(bucket_rows(distinct, bands), "buckets")
+        buckets = materialize(bucket_rows(distinct, bands, kind), "buckets")
         tidy(distinct.sparkSession)
-        found = materialize(open_buckets(buckets, distinct, trees), "found")
+        found = materialize(open_buckets(buckets, distinct, trees, kind), "found")
         drop(buckets)
         tidy(distinct.sparkSession)
         edges = found if edges is None else edges.union(found)

@@ -6,7 +6,7 @@ from chronorank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chronorank.llm import decontaminate, mixing, quality, simhash, token_store
+from chronorank.llm import decontaminate, fuzzy_lines, mixing, quality, token_store
 from chronorank.llm.store import materialize, numbered
 
 
@@ -16,11 +16,17 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest doc_id of every component of near-copies."""
+    """The document with the smallest doc_id of every component of near-copies: Jaccard similarity of five-word shingles
+    of at least 0.8, checked exactly. So far apart a pair differs in about 10 SimHash bits, beyond op4's four; MinHash
+    bands find it."""
     rows = numbered(docs, "doc_id", "_row")
-    ids = rows.select(F.struct("doc_id", "_row").alias("id"), "text")
-    first = simhash.near_duplicates(ids, 4, id_col="id").where("doc_id = component_id").select("doc_id._row")
-    return rows.join(first, "_row", "left_semi").select(*docs.columns)
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    firsts = rows.groupBy(F.md5(text).alias("_digest")).agg(F.min(F.struct("doc_id", "_row")).alias("first"))
+    firsts = materialize(firsts.select("first", F.col("first._row").alias("ln")), "firsts")
+    distinct = rows.select(F.col("_row").alias("ln"), text.alias("line")).join(firsts.select("ln"), "ln", "left_semi")
+    trees = fuzzy_lines.similar_lines(materialize(distinct, "distinct"), fuzzy_lines.DOCUMENTS).withColumnRenamed("node", "ln")
+    kept = firsts.join(trees, "ln", "left").groupBy(F.coalesce("root", "ln")).agg(F.min("first").alias("first"))
+    return rows.join(kept.select("first._row"), "_row", "left_semi").select(*docs.columns)
 
 
 def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

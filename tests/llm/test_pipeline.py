@@ -1,3 +1,5 @@
+import random
+
 import pytest
 
 corpus_pipeline = pytest.importorskip("corpus_pipeline")
@@ -34,3 +36,21 @@ def test_odd_rows(spark, sf, odd, nothing):
         for _, stage in corpus_pipeline.STAGES[1:]:
             d = stage(spark, d, sf)
         assert d.count() <= 2 * rows.count()
+
+
+def test_near_copies_of_similarity_0_8(spark, sf):
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choices("abcdefghij", k=6))
+    rows = []
+    for g in range(10):
+        base = [word() for _ in range(300)]
+        own = list(base)
+        for at in rng.sample(range(20, 280, 10), 6):  # six of 300 words: 266 of 326 shingles are shared
+            own[at] = word()
+        far = list(base)
+        for at in range(20, 280, 20):
+            far[at] = word()
+        rows += [(3 * g, " ".join(base), "x"), (3 * g + 1, " ".join(own), "x"), (3 * g + 2, " ".join(far), "x")]
+    d = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = {r.doc_id for r in corpus_pipeline.simhash_near_dedup(spark, d, sf).collect()}
+    assert got == {i for i, _, _ in rows if i % 3 != 1}
