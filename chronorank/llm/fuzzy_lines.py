@@ -8,7 +8,7 @@ similarity and returns a spanning forest, never all pairs. Buckets above ``HOT``
 every pair of tiles meets in a task of its own, so no pair of a bucket goes unchecked. Components of the forest's
 edges are found by distributed union-find, and their earliest ranked occurrence stays.
 
-Units of fewer than ``MIN_WORDS`` words stay. Null text has no lines; repeated rows are documents of their own; null
+Every unit with a word takes part; one of fewer than ``SHINGLE`` characters is a single shingle. Null text has no lines; repeated rows are documents of their own; null
 doc_ids rank first; an empty table gives no rows.
 """
 
@@ -29,7 +29,7 @@ from chronorank.llm.store import drop, materialize, partitions, slices, texts, t
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 14, 5, 0.8
 ROUNDS = ((0, 1), (2, 3, 4), (5, 6, 7, 8, 9, 10, 11, 12, 13))
-MIN_WORDS = 5
+MIN_WORDS = 1
 HOT = 10_000
 #: Words of a shingle of whole documents.
 WORDS = 5
@@ -46,8 +46,8 @@ def lines(rows: DataFrame, unit: str, min_words: int) -> DataFrame:
             for i, (row, text) in enumerate(zip(batch.column("row").to_pylist(), texts(batch), strict=True)):
                 for k, (a, b) in enumerate(split_units(text, unit)):
                     words = text[a:b].decode().casefold().split()
+                    line = " ".join(words)
                     if len(words) >= min_words:
-                        line = " ".join(words)
                         for c, v in zip(out, (row, k, a, b, xxhash.xxh3_128_digest(line), line), strict=True):
                             c.append(v)
                         of.append(i)

@@ -68,3 +68,10 @@ def test_similar_is_exact_at_the_bound():
     a = frozenset(map(str, range(10)))
     assert fl.similar(a, frozenset(list(a)[:8])) and not fl.similar(a, frozenset(list(a)[:7]))
     assert fl.similar(a, frozenset(list(a)[:9]) | {"x"}) is (9 / 11 >= 0.8)
+
+
+def test_few_words_and_unspaced_lines_count(spark):
+    long = "".join(chr(0x4E00 + 7 * i) for i in range(120))
+    rows = [(1, "Share this\n" + long), (2, "share  THIS\n" + long[:-1] + "x")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {(r.doc_id, s.unit) for r in fl.report(df).collect() for s in r.removed or ()} == {(2, 0), (2, 1)}
