@@ -13,12 +13,16 @@ from chronorank import queries as core
 from chronorank.operators.grid import WindowGrid
 from chronorank.operators.temporal import activity_runs
 from chronorank.plans.baselines import offline_rank, streaming_rank
+from chronorank.plans.blocks import histogram
 from chronorank.plans.levels import RunConfig, rank_windows, suggest_config
 from chronorank.sources.relations import DAY, HOUR, RELATIONS
 from chronorank.sources.tables import pin
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
-TOL = {"tol": 1e-4, "max_iter": 30}
+TOL = {"tol": 1e-6, "max_iter": 100}
+#: 33 windows a log, to its end: relation, window, slide, dangling rule.
+MODELS = (("burst", 4 * DAY, 19 * HOUR + HOUR // 2, "drop"), ("growth", 10 * DAY, 15 * HOUR, "drop"), ("review", 98 * DAY, 75 * DAY, "uniform"))
+LAST = 32
 
 
 def main() -> None:
@@ -46,24 +50,38 @@ def main() -> None:
         seconds[name] = round(time.perf_counter() - began, 3)
 
     logs = {rel: pin(RELATIONS[rel](spark, SF).repartition(8)) for rel in ("handover", "growth", "burst", "review", "succession")}
-    rank_windows(logs["burst"], WindowGrid(0, DAY, DAY, 1), **TOL).count()  # warm-up
-    # Three models on the same two windows, for each kind of log.
-    for rel, delta, slide, last in (("burst", 4 * DAY, 2 * DAY, 1), ("growth", 10 * DAY, 4 * DAY, 1), ("review", 90 * DAY, 30 * DAY, 1)):
-        e, g = logs[rel], WindowGrid(0, delta, slide, last)
-        timed(f"offline_{rel}", lambda e=e, g=g: offline_rank(e, g, **TOL))
-        timed(f"streaming_{rel}", lambda e=e, g=g: streaming_rank(e, g, **TOL))
-        timed(f"retrospective_{rel}", lambda e=e, g=g: rank_windows(e, g, RunConfig(lanes=2, slots=8), **TOL))
-    # 256 windows: partitioner, lanes, start.
-    e, g = logs["growth"], WindowGrid(0, 10 * DAY, 108 * 60_000_000, 255)
-    runs = pin(activity_runs(e, g))
+    short = WindowGrid(0, DAY, DAY, 1)  # warm-up of every path
+    for run in (rank_windows, offline_rank, streaming_rank):
+        run(logs["burst"], short, **({} if run is rank_windows else {"engine": "task"}), **TOL).count()
+    # The models on the same windows and the same in-task kernel. Untuned: six blocks, one chain of windows each.
+    for rel, delta, slide, dangling in MODELS:
+        e, g, k = logs[rel], WindowGrid(0, delta, slide, LAST), {**TOL, "dangling": dangling}
+        timed(f"offline_{rel}", lambda e=e, g=g, k=k: offline_rank(e, g, engine="task", **k))
+        timed(f"streaming_{rel}", lambda e=e, g=g, k=k: streaming_rank(e, g, engine="task", **k))
+        timed(f"untuned_{rel}", lambda e=e, g=g, k=k: rank_windows(e, g, RunConfig(blocks=6, partitioner="static", slots=6), **k))
+        timed(f"retrospective_{rel}", lambda e=e, g=g, k=k: rank_windows(e, g, suggest_config(e, g, 8), **k))
+    # The models on the relational kernel, where every step is a job: four windows.
+    e, g = logs["burst"], WindowGrid(0, 4 * DAY, 8 * DAY, 3)
+    timed("offline_relational", lambda: offline_rank(e, g, tol=1e-3))
+    timed("streaming_relational", lambda: streaming_rank(e, g, tol=1e-3))
+    timed("nested_relational", lambda: rank_windows(e, g, RunConfig(level="nested", blocks=2, lanes=2), tol=1e-3))
+    # 267 windows: partitioner, lanes, start, advice.
+    e, g = logs["growth"], WindowGrid(0, 10 * DAY, 108 * 60_000_000, 266)
+    runs, seen = pin(activity_runs(e, g)), histogram(e, g)
     for part in ("auto", "simple", "static"):
         for k in (1, 16):
-            timed(f"growth256_{part}_lanes{k}", lambda part=part, k=k: rank_windows(e, g, RunConfig(blocks=6, partitioner=part, grain=4, lanes=k), runs=runs, **TOL))
+            timed(f"growth267_{part}_lanes{k}", lambda part=part, k=k: rank_windows(e, g, RunConfig(blocks=6, partitioner=part, grain=4, lanes=k), runs=runs, seen=seen, **TOL))
     for start in ("full", "warm"):
-        timed(f"growth256_{start}", lambda start=start: rank_windows(e, g, RunConfig(blocks=8, partitioner="static", start=start), runs=runs, **TOL))
-    timed("growth256_suggested", lambda: rank_windows(e, g, suggest_config(e, g, 8), runs=runs, **TOL))
+        timed(f"growth267_{start}", lambda start=start: rank_windows(e, g, RunConfig(blocks=8, partitioner="static", start=start), runs=runs, seen=seen, **TOL))
+    timed("growth267_suggested", lambda: rank_windows(e, g, suggest_config(e, g, 8, seen), runs=runs, seen=seen, **TOL))
+    # Warm against full start over window length.
+    for days in (15, 90, 360):
+        e, g = logs["succession"], WindowGrid(0, days * DAY, 10 * DAY, (2499 - days) // 10)
+        runs, seen = pin(activity_runs(e, g)), histogram(e, g)
+        for start in ("full", "warm"):
+            timed(f"succession_{days}d_{start}", lambda e=e, g=g, r=runs, s=seen, start=start: rank_windows(e, g, RunConfig(blocks=8, partitioner="static", start=start), runs=r, seen=s, **TOL))
     # Many windows over a long span.
-    timed("succession1024_window", lambda: rank_windows(logs["succession"], WindowGrid(0, 90 * DAY, 2 * DAY, 1023), RunConfig(blocks=32, lanes=4), **TOL))
+    timed("succession1205_window", lambda: rank_windows(logs["succession"], WindowGrid(0, 90 * DAY, 2 * DAY, 1204), RunConfig(blocks=32, lanes=4), **TOL))
     # Nested level, relational.
     timed("handover_nested", lambda: rank_windows(logs["handover"], WindowGrid(0, 10 * DAY, 12 * HOUR, 39), RunConfig(level="nested", blocks=5, lanes=8), tol=None, max_iter=8))
     for q in ("activity_runs_succession", "block_memory", "edge_histogram_month", "topk_per_window"):
@@ -74,8 +92,10 @@ def main() -> None:
         llm = None
     for q, f in (llm.queries() if llm else {}).items():
         timed(q, lambda f=f: f(spark, SF))
-    ratio = {r: round(seconds[f"streaming_{r}"] / seconds[f"retrospective_{r}"], 2) for r in ("burst", "growth", "review")}
-    out = {"metric": "headline_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF.rsplit("sf", 1)[-1], "iterations": iterations, "streaming_over_retrospective": ratio}
+    ratio = lambda a, b: {r[0]: round(seconds[f"{a}_{r[0]}"] / seconds[f"{b}_{r[0]}"], 2) for r in MODELS}
+    out = {"metric": "headline_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF.rsplit("sf", 1)[-1], "iterations": iterations}
+    out |= {"streaming_over_retrospective": ratio("streaming", "retrospective"), "streaming_over_untuned": ratio("streaming", "untuned"), "offline_over_retrospective": ratio("offline", "retrospective")}
+    out["full_over_warm"] = {f"succession_{d}d": round(seconds[f"succession_{d}d_full"] / seconds[f"succession_{d}d_warm"], 2) for d in (15, 90, 360)}
     sys.stdout.write(json.dumps(out) + "\n")
     spark.stop()
 

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import time
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -24,13 +26,21 @@ def metric_rows(spark: SparkSession, rows) -> DataFrame:
     return spark.createDataFrame(rows, METRIC)
 
 
-def speedup(metrics: DataFrame, base: str) -> DataFrame:
-    """(run_id, method, speedup): the base method's seconds over each method's, in the same run."""
-    s = metrics.where("metric = 'seconds'")
+def speedup(metrics: DataFrame, base: str, metric: str = "seconds") -> DataFrame:
+    """(run_id, method, speedup): the base method's figure over each method's, in the same run. ``metric``: seconds, or a
+    count that stands for work, such as edge visits."""
+    s = metrics.where(F.col("metric") == metric)
     b = s.where(F.col("method") == base).select("run_id", F.col("value").alias("base"))
     return s.join(b, "run_id").select("run_id", "method", (F.col("base") / F.col("value")).alias("speedup"))
 
 
+def regret(metrics: DataFrame, advised: str, metric: str = "seconds") -> DataFrame:
+    """(run_id, best, regret): the best method of a run, and the advised one's figure over it."""
+    s = metrics.where(F.col("metric") == metric)
+    p = s.groupBy("run_id").agg(F.min(F.struct("value", "method")).alias("b"), F.max(F.when(F.col("method") == advised, F.col("value"))).alias("a"))
+    return p.select("run_id", F.col("b.method").alias("best"), (F.col("a") / F.col("b.value")).alias("regret"))
+
+
 def init_gain(metrics: DataFrame) -> DataFrame:
     """(run_id, metric, gain): full over warm start, in seconds and in iterations."""
     p = metrics.groupBy("run_id", "metric").agg(F.max(F.when(F.col("method") == "full", F.col("value"))).alias("f"), F.max(F.when(F.col("method") == "warm", F.col("value"))).alias("w"))
@@ -105,34 +115,78 @@ def agreement(a: DataFrame, b: DataFrame, k: int = 10) -> DataFrame:
     return x.groupBy("win").agg(F.max(gap).alias("max_diff"), F.sum(gap).alias("l1"), F.sum(F.expr("cast(p is null or q is null as bigint)")).alias("one_sided"), (F.sum(F.expr(f"cast(i <= {k} and j <= {k} as bigint)")) / F.least(F.lit(k), F.count("*"))).alias("top"))
 
 
+def discordant(q) -> int:
+    """Pairs i < j with q[i] > q[j], by merging halves that are sorted already: level by level, without recursion."""
+    q = np.unique(q, return_inverse=True)[1].astype(np.int64)
+    n, width, total = len(q), 1, 0
+    big = n + 1
+    while width < n:
+        half = np.arange(n) // width
+        run, right = half // 2, half % 2 == 1
+        # Runs follow each other in value, so one search finds how many of a run's left half are at most each right value.
+        key = q + run * big
+        left = key[~right]
+        at = np.searchsorted(left, key[right], side="right")
+        ends = np.searchsorted(run[~right], run[right], side="right")
+        total += int((ends - at).sum())
+        q = q[np.lexsort((q, run))]
+        width *= 2
+    return total
+
+
+def _tau(p, q) -> float:
+    """Concordant less discordant pairs, over all pairs; ties count as neither."""
+    n = len(p)
+    if n < 2:
+        return 1.0
+    order = np.lexsort((q, p))
+    pairs = lambda *x: int((c * (c - 1) // 2).sum()) if (c := np.unique(np.stack(x), axis=1, return_counts=True)[1]).size else 0
+    every = n * (n - 1) // 2
+    return (every - pairs(p) - pairs(q) + pairs(p, q) - 2 * discordant(np.asarray(q)[order])) / every
+
+
 def kendall_tau(a: DataFrame, b: DataFrame) -> DataFrame:
-    """(win, tau) of two rankings' common vertices, one window a group."""
-    import numpy as np
-    import pandas as pd
+    """(win, tau) of two rankings' common vertices, one window a group, in n log n steps."""
 
     def tau(pdf: pd.DataFrame) -> pd.DataFrame:
-        p, q = pdf.p.to_numpy(), pdf.q.to_numpy()
-        s = n = 0
-        for i in range(len(p) - 1):
-            d = np.sign(p[i + 1 :] - p[i]) * np.sign(q[i + 1 :] - q[i])
-            s, n = s + d.sum(), n + len(d)
-        return pd.DataFrame({"win": [pdf.win.iloc[0]], "tau": [float(s / n) if n else 1.0]})
+        return pd.DataFrame({"win": [pdf.win.iloc[0]], "tau": [float(_tau(pdf.p.to_numpy(), pdf.q.to_numpy()))]})
 
     x = a.select("win", "v", F.col("rank").alias("p")).join(b.select("win", "v", F.col("rank").alias("q")), ["win", "v"])
     return x.groupBy("win").applyInPandas(tau, "win int, tau double")
 
 
 def parallel_slack(grid: WindowGrid, slots: int) -> float:
+    """Windows a slot: below one, window level leaves slots idle."""
     return grid.count / slots
 
 
+def residuals(ranks: DataFrame, runs: DataFrame, alpha: float = 0.15) -> DataFrame:
+    """(win, residual): summed change that one more step, with dropped dangling mass, would bring, whatever made the ranks."""
+    edges = window_edges(runs)
+    sent = edges.join(edges.groupBy("win", "src").agg(F.count("*").alias("d")), ["win", "src"]).join(ranks.select("win", F.col("v").alias("src"), "rank"), ["win", "src"])
+    got = sent.groupBy("win", F.col("dst").alias("v")).agg(F.sum(F.expr("rank / d")).alias("g"))
+    n = ranks.groupBy("win").agg(F.count("*").alias("n"))  # one row a window
+    x = ranks.join(got, ["win", "v"], "left").join(F.broadcast(n), "win")
+    return x.groupBy("win").agg(F.sum(F.abs(F.col("rank") - (alpha / F.col("n") + (1 - alpha) * F.coalesce("g", F.lit(0.0))))).alias("residual"))
+
+
 def rank_mass(ranks: DataFrame) -> DataFrame:
     return ranks.groupBy("win").agg(F.sum("rank").alias("mass"), F.count("*").alias("vertices"))
 
 
 def run_metrics(spark: SparkSession) -> dict[str, float]:
-    """Tasks, failures and executors, as the status tracker of the running session sees them."""
-    t = spark.sparkContext.statusTracker()
-    stages = [s for j in t.getJobIdsForGroup() for s in (t.getJobInfo(j).stageIds if t.getJobInfo(j) else ())]
-    info = [i for i in map(t.getStageInfo, stages) if i]
-    return {"stages": len(info), "tasks": sum(i.numTasks for i in info), "failed": sum(i.numFailedTasks for i in info)}
+    """What the session has done so far, as its status store sees it: stages, tasks and failures; shuffled and spilled
+    bytes, and the largest executor's peak of execution memory."""
+    stages = spark._jsc.sc().statusStore().stageList(None)
+    out = dict.fromkeys(("stages", "tasks", "failed", "shuffle_read", "shuffle_written", "spilled", "peak_memory"), 0)
+    it = stages.iterator()
+    while it.hasNext():
+        s = it.next()
+        out["stages"] += 1
+        out["tasks"] += s.numCompleteTasks()
+        out["failed"] += s.numFailedTasks()
+        out["shuffle_read"] += s.shuffleReadBytes()
+        out["shuffle_written"] += s.shuffleWriteBytes()
+        out["spilled"] += s.diskBytesSpilled()
+        out["peak_memory"] = max(out["peak_memory"], s.peakExecutionMemory())
+    return out

@@ -1,37 +1,86 @@
-"""PageRank of many windows inside one task: compressed edges by target, a matrix with one column a lane."""
+"""Kernels that rank many windows inside one task, and the dealing of pieces of work to tasks."""
 
 from __future__ import annotations
 
+from typing import Protocol
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chronorank.plans.blocks import lane_schedule
+from chronorank.plans.blocks import Piece, lane_schedule
+
+#: Edges times lanes whose contributions are held at once.
+SLAB = 1 << 20
+
+
+class WindowKernel(Protocol):
+    """What ranks a piece: from its edges as parallel arrays and its windows in order, lists (win, vertices, values,
+    iterations). Blocks, pieces and placement don't depend on the analysis."""
+
+    def __call__(self, src, dst, lo, hi, windows, *, lanes: int = 1, **options) -> list[tuple[int, np.ndarray, np.ndarray, int]]: ...
+
+
+class _Edges:
+    """A piece's edges over local vertex numbers, in order of target (``pull``) or source (``push``)."""
+
+    def __init__(self, src, dst, lo, hi, orient: str):
+        if orient not in ("pull", "push"):
+            raise ValueError(f"orient is pull or push, not {orient}")
+        self.vs, inv = np.unique(np.concatenate([src, dst]), return_inverse=True)
+        s, d = inv[: len(src)].astype(np.int32), inv[len(src) :].astype(np.int32)
+        by = np.argsort(d if orient == "pull" else s, kind="stable")
+        self.s, self.d, self.orient = s[by], d[by], orient
+        self.lo, self.hi = np.asarray(lo)[by], np.asarray(hi)[by]
+        self.heads = np.flatnonzero(np.concatenate([[True], self.d[1:] != self.d[:-1]])) if len(self.d) else np.zeros(0, np.int64)
+
+    def alive(self, wins: np.ndarray) -> np.ndarray:
+        return (self.lo[:, None] <= wins) & (wins <= self.hi[:, None])
 
+    def counted(self, at: np.ndarray, mask: np.ndarray) -> np.ndarray:
+        return np.stack([np.bincount(at[mask[:, j]], minlength=len(self.vs)) for j in range(mask.shape[1])], axis=1).astype(np.float64)
 
-def rank_block(src, dst, lo, hi, windows, *, lanes=1, lane_order="region", start="warm", alpha=0.15, tol=1e-6, max_iter=100, norm="l1", dangling="drop", scope="active", known=None):
-    """Lists (win, vertices, ranks, iterations) for ``windows`` of one piece. One pass over the edges serves all lanes.
-    ``known`` (vertex to rank) warms the first batch's lanes as the window before would."""
-    vs, inv = np.unique(np.concatenate([src, dst]), return_inverse=True)
-    by = np.argsort(inv[len(src) :], kind="stable")
-    s, d = inv[: len(src)][by], inv[len(src) :][by]
-    lo, hi = np.asarray(lo)[by], np.asarray(hi)[by]
-    heads = np.flatnonzero(np.concatenate([[True], d[1:] != d[:-1]])) if len(d) else np.zeros(0, np.int64)
-    targets = d[heads]
+    def spread(self, sends: np.ndarray, mask: np.ndarray, lanes: np.ndarray) -> np.ndarray:
+        """Sums of ``sends`` over alive edges into each target, a slab of edges at a time. Pulling adds up each target's
+        run of edges; pushing adds every edge to its target's cell."""
+        k = sends.shape[1]
+        out = np.zeros((len(self.vs), k))
+        every = len(lanes) == mask.shape[1]
+        if self.orient == "push":
+            for j in range(k):
+                own = mask[:, lanes[j]]
+                out[:, j] = np.bincount(self.d[own], sends[self.s[own], j], len(self.vs))
+            return out
+        rows = max(1, SLAB // k)
+        cut = 0
+        while cut < len(self.heads):
+            a = self.heads[cut]
+            end = max(cut + 1, int(np.searchsorted(self.heads, a + rows, side="right")) - 1)
+            b = self.heads[end] if end < len(self.heads) else len(self.d)
+            part = sends[self.s[a:b]]
+            part *= mask[a:b] if every else mask[a:b][:, lanes]
+            out[self.d[self.heads[cut:end]]] = np.add.reduceat(part, self.heads[cut:end] - a, axis=0)
+            cut = end
+        return out
+
+
+def rank_block(src, dst, lo, hi, windows, *, lanes=1, lane_order="region", visit="forward", orient="pull", start="warm", alpha=0.15, tol=1e-6, max_iter=100, norm="l1", dangling="drop", scope="active", known=None):
+    """PageRank of ``windows`` of one piece. One pass over the edges serves all lanes. ``known`` (vertex to rank) warms the
+    first batch's lanes as the window before would."""
+    e = _Edges(src, dst, lo, hi, orient)
+    vs = e.vs
     out, old, old_in = [], None, None
     if known:
         had = np.isin(vs, np.fromiter(known, np.int64, len(known)))
         old_in = had[:, None]
         old = np.where(had, [known.get(v, 0.0) for v in vs.tolist()], 0.0)[:, None]
-    for batch in lane_schedule(windows, lanes, lane_order):
+    for batch in lane_schedule(windows, lanes, lane_order, visit):
         k = len(batch)
         wins = np.array([-1 if w is None else w for w in batch])
-        mask = ((lo[:, None] <= wins) & (wins <= hi[:, None])).astype(np.float64)
-        deg = np.stack([np.bincount(s, mask[:, j], len(vs)) for j in range(k)], axis=1) if len(s) else np.zeros((len(vs), k))
-        inn = np.zeros((len(vs), k))
-        if len(d):
-            inn[targets] = np.add.reduceat(mask, heads, axis=0)
+        mask = e.alive(wins)
+        deg, inn = e.counted(e.s, mask), e.counted(e.d, mask)
         active = (deg + inn > 0) if scope == "active" else np.repeat((wins >= 0)[None, :], len(vs), axis=0)
         n = np.maximum(1, active.sum(axis=0)).astype(np.float64)
         x = active / n
@@ -48,8 +97,7 @@ def rank_block(src, dst, lo, hi, windows, *, lanes=1, lane_order="region", start
             if not len(live):
                 break
             cur = x[:, live]
-            y = np.zeros_like(cur)
-            y[targets] = np.add.reduceat((cur * weight[:, live])[s] * mask[:, live], heads, axis=0) if len(s) else 0
+            y = e.spread(cur * weight[:, live], mask, live)
             y += alpha / n[live]
             if dangling == "uniform":
                 y += (1 - alpha) * (cur * loose[:, live]).sum(axis=0) / n[live]
@@ -73,6 +121,18 @@ def rank_block(src, dst, lo, hi, windows, *, lanes=1, lane_order="region", start
     return out
 
 
+def degree_block(src, dst, lo, hi, windows, *, lanes=1, side="dst", **_):
+    """A second kernel for the same pieces: degree centrality, the share of a window's edges that end (or begin) at a vertex."""
+    e = _Edges(src, dst, lo, hi, "pull")
+    out = []
+    for batch in lane_schedule(windows, lanes):
+        mask = e.alive(np.array([-1 if w is None else w for w in batch]))
+        n = e.counted(e.d if side == "dst" else e.s, mask)
+        both = e.counted(e.s, mask) + e.counted(e.d, mask) > 0
+        out += [(w, e.vs[both[:, j]], n[both[:, j], j] / max(1, mask[:, j].sum()), 1) for j, w in enumerate(batch) if w is not None]
+    return out
+
+
 def exact_ranks(src, dst, alpha=0.15, dangling="drop"):
     """(vertices, ranks) by solving the linear system; for small graphs."""
     pairs = sorted(set(zip(src, dst, strict=True)))
@@ -101,18 +161,33 @@ def pagerank_exact(edges: DataFrame, alpha=0.15, dangling="drop") -> DataFrame:
     return edges.select("src", "dst", F.lit(0).alias("one")).groupBy("one").applyInPandas(solve, "v long, rank double")
 
 
-def rank_chunks(blocks: DataFrame, pieces: list[tuple[int, int, int]], **options) -> DataFrame:
-    """(win, v, rank, iterations): every piece (block, first, last) in a task of its own, from (block, src, dst, win_lo, win_hi)."""
+RANKED = "win int, v long, rank double, iterations int"
+
+
+def rank_chunks(blocks: DataFrame, pieces: list[Piece], kernel: WindowKernel = rank_block, **options) -> DataFrame:
+    """(win, v, rank, iterations): piece i, from (block, src, dst, win_lo, win_hi), is partition i and so a task of its own;
+    tasks start in the order of the pieces."""
     spark = blocks.sparkSession
-    names = spark.createDataFrame([(i, *p) for i, p in enumerate(pieces)], "chunk int, block int, w_lo int, w_hi int")
+    names = spark.createDataFrame([(i, p.block, p.first, p.last) for i, p in enumerate(pieces)], "chunk int, block int, w_lo int, w_hi int")
     # One row a piece, O(windows); equal blocks, then interval overlap inside the block.
     cut = blocks.join(F.broadcast(names), "block").where("win_lo <= w_hi and win_hi >= w_lo")
-    cut = cut.selectExpr("chunk", "src", "dst", "greatest(win_lo, w_lo) win_lo", "least(win_hi, w_hi) win_hi", "w_lo", "w_hi")
+    cut = cut.selectExpr("chunk", "src", "dst", "greatest(win_lo, w_lo) win_lo", "least(win_hi, w_hi) win_hi")
+    return rank_dealt(cut.repartitionById(max(1, len(pieces)), "chunk"), pieces, kernel, **options)
+
+
+def rank_dealt(dealt: DataFrame, pieces: list[Piece], kernel: WindowKernel = rank_block, **options) -> DataFrame:
+    """Rank pieces whose rows (chunk, src, dst, win_lo, win_hi) already lie in a partition each."""
 
-    def rank(pdf: pd.DataFrame) -> pd.DataFrame:
-        wins = range(int(pdf.w_lo.iloc[0]), int(pdf.w_hi.iloc[0]) + 1)
-        found = rank_block(pdf.src.to_numpy(), pdf.dst.to_numpy(), pdf.win_lo.to_numpy(), pdf.win_hi.to_numpy(), wins, **options)
-        frames = [pd.DataFrame({"win": w, "v": v, "rank": r, "iterations": i}) for w, v, r, i in found if len(v)]
-        return pd.concat(frames) if frames else pd.DataFrame({"win": [], "v": [], "rank": [], "iterations": []})
+    def run(batches):
+        held = [b for b in batches if b.num_rows]
+        if not held:
+            return
+        t = pa.Table.from_batches(held)
+        p = pieces[t.column("chunk")[0].as_py()]
+        found = kernel(*(t.column(c).to_numpy() for c in ("src", "dst", "win_lo", "win_hi")), range(p.first, p.last + 1), lanes=p.lanes, **options)
+        for w, v, r, i in found:
+            if len(v):
+                cols = [pa.array(np.full(len(v), w, np.int32)), pa.array(v), pa.array(r), pa.array(np.full(len(v), i, np.int32))]
+                yield pa.RecordBatch.from_arrays(cols, ["win", "v", "rank", "iterations"])
 
-    return cut.groupBy("chunk").applyInPandas(rank, "win int, v long, rank double, iterations int")
+    return dealt.mapInArrow(run, RANKED)

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from itertools import accumulate
+
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -90,10 +93,33 @@ def build_temporal_adjacency(events: DataFrame, orient: str = "out") -> DataFram
     return e.groupBy("src", "dst").agg(F.sort_array(F.collect_list("ts")).alias("times"))
 
 
-def pack_adjacency(adjacency: DataFrame) -> DataFrame:
-    """(src, col, time): a vertex's neighbours, by neighbour and then time, as two parallel arrays."""
-    p = adjacency.groupBy("src").agg(F.sort_array(F.collect_list(F.struct("dst", "times"))).alias("a"))
-    return p.select("src", F.expr("flatten(transform(a, x -> array_repeat(x.dst, size(x.times))))").alias("col"), F.expr("flatten(a.times)").alias("time"))
+def pack_adjacency(adjacency: DataFrame, most: int = 1 << 20) -> DataFrame:
+    """(src, part, col, time): a vertex's neighbours, by neighbour and then time, as two parallel arrays. A hub's history
+    goes on in a further part, at the neighbour that passes a multiple of ``most`` times."""
+    w = Window.partitionBy("src").orderBy("dst").rowsBetween(Window.unboundedPreceding, -1)
+    cut = adjacency.withColumn("part", F.coalesce(F.sum(F.size("times")).over(w), F.lit(0)).cast("long"))
+    p = cut.withColumn("part", F.expr(f"cast(part div {most} as int)")).groupBy("src", "part").agg(F.sort_array(F.collect_list(F.struct("dst", "times"))).alias("a"))
+    return p.select("src", "part", F.expr("flatten(transform(a, x -> array_repeat(x.dst, size(x.times))))").alias("col"), F.expr("flatten(a.times)").alias("time"))
+
+
+def packed_blocks(adjacency: DataFrame) -> DataFrame:
+    """(first_src, rows, col, time): the layout of three flat arrays for each part of an adjacency that is dealt out by
+    source, packed in Arrow: ``rows`` holds source and first position of every vertex, in turn."""
+
+    def run(batches):
+        for batch in batches:
+            if batch.num_rows:
+                src, dst = batch.column("src"), batch.column("dst")
+                n = batch.column("times").value_lengths()
+                first = [0, *accumulate(n.to_pylist())]
+                at = [i for i, (a, b) in enumerate(zip([None, *src.to_pylist()], src.to_pylist(), strict=False)) if a != b]
+                rows = [x for i in at for x in (src[i].as_py(), first[i])]
+                col = dst.take(pa.array([i for i, k in enumerate(n.to_pylist()) for _ in range(k)], pa.int64()))
+                long = pa.list_(pa.int64())
+                yield pa.RecordBatch.from_arrays([src.slice(0, 1), pa.array([rows], long), pa.array([col.to_pylist()], long), pa.array([batch.column("times").flatten().to_pylist()], long)], ["first_src", "rows", "col", "time"])
+
+    dealt = adjacency.repartition("src").sortWithinPartitions("src", "dst").select("src", "dst", "times")
+    return dealt.mapInArrow(run, "first_src long, rows array<long>, col array<long>, time array<long>")
 
 
 def active_neighbors(adjacency: DataFrame, t_lo: int, t_hi: int) -> DataFrame:

@@ -1,4 +1,8 @@
-"""Baselines: every window from scratch, and one live graph that slides. The streaming one is a reconstruction."""
+"""Baselines: every window from scratch, and one live graph that slides. The streaming one is a reconstruction.
+
+``engine`` is ``task`` (a window's graph is ranked by the in-task kernel of the retrospective run, so that models differ
+in what they read and reuse, not in the kernel) or ``relational``.
+"""
 
 from __future__ import annotations
 
@@ -6,70 +10,120 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chronorank.operators.grid import WindowGrid
+from chronorank.operators.kernel_block import RANKED, rank_block, rank_dealt
 from chronorank.operators.kernel_rel import rank_lanes, unpack_lanes
+from chronorank.operators.starts import warm_start
 from chronorank.operators.temporal import window_graph
-from chronorank.sources.tables import pin
+from chronorank.plans.blocks import Piece
+from chronorank.sources.tables import pin, unpin
 
 
 def _one(edges: DataFrame, win: int) -> DataFrame:
     return edges.selectExpr("0 block", "src", "dst", f"{win} win_lo", f"{win} win_hi")
 
 
-def offline_rank(events: DataFrame, grid: WindowGrid, source=None, **kernel) -> DataFrame:
+def _rank_one(edges: DataFrame, win: int, engine: str, start: DataFrame | None, kernel) -> DataFrame:
+    """(win, v, rank, iterations) of one graph (src, dst), from the vector ``start`` (v, rank) as it is, or cold."""
+    if engine == "relational":
+        frame, its = rank_lanes(_one(edges, win), [(0, [win])], start=None if start is None else start.selectExpr("0 block", "v", "rank p0"), **kernel)
+        return unpack_lanes(frame, [(0, [win])], its)
+    rows = edges.selectExpr("0 chunk", "src", "dst", f"{win} win_lo", f"{win} win_hi", "cast(null as double) rank")
+    if start is None:
+        return pin(rank_dealt(rows.drop("rank").repartitionById(1, "chunk"), [Piece(0, win, win)], **kernel))
+
+    def run(batches):
+        import pyarrow as pa
+
+        t = pa.Table.from_batches(list(batches))
+        old = t.column("rank").is_valid()
+        e, s = t.filter(pa.compute.invert(old)), t.filter(old)
+        known = dict(zip(s.column("src").to_pylist(), s.column("rank").to_pylist(), strict=True))
+        for w, v, r, i in rank_block(*(e.column(c).to_numpy() for c in ("src", "dst", "win_lo", "win_hi")), [win], known=known, **kernel):
+            yield pa.RecordBatch.from_pydict({"win": pa.array([w] * len(v), pa.int32()), "v": v, "rank": r, "iterations": pa.array([i] * len(v), pa.int32())})
+
+    both = rows.union(start.selectExpr("0", "v", "v", "0", "0", "rank"))
+    return pin(both.repartitionById(1, "chunk").mapInArrow(run, RANKED))
+
+
+def offline_rank(events: DataFrame, grid: WindowGrid, source=None, engine: str = "relational", **kernel) -> DataFrame:
     """Window by window: fetch its edges from the log, build the graph, start cold. ``source(t_lo, t_hi)`` may return a
     pruned slice of a partitioned store instead of the log."""
     out = None
     for w in range(grid.count):
         lo, hi = grid.bounds(w)
-        edges = _one(window_graph(source(lo, hi) if source else events, lo, hi), w)
-        frame, its = rank_lanes(edges, [(0, [w])], **kernel)
-        part = unpack_lanes(frame, [(0, [w])], its)
+        part = _rank_one(window_graph(source(lo, hi) if source else events, lo, hi), w, engine, None, kernel)
         out = part if out is None else out.unionByName(part)
     return out
 
 
-def streaming_rank(events: DataFrame, grid: WindowGrid, start: str = "eq4", update: str = "full", **kernel) -> DataFrame:
+def streaming_rank(events: DataFrame, grid: WindowGrid, start: str = "eq4", update: str = "full", engine: str = "relational", log: list | None = None, **kernel) -> DataFrame:
     """One live graph: each slide inserts the new events, expires pairs whose last event has left, and ranks again from
-    the last vector. ``start``: eq4, carry, renormalise or uniform. ``update='frontier'`` first settles only the vertices
-    that changed edges reach, then certifies with full steps."""
-    live, frame, out, reached = None, None, None, None
+    the last vector. ``start``: eq4, carry, renormalise or uniform. ``update='frontier'`` first settles the vertices
+    that changed edges reach, as ``settle`` says, then certifies with full steps. ``log`` gets a dictionary a window:
+    edges of the graph, edges touched by the frontier, its rounds, and full steps."""
+    live, last, out, reached = None, None, None, None
     for w in range(grid.count):
         lo, hi = grid.bounds(w)
         fresh = events.where((F.col("ts") <= hi) & (F.col("ts") >= lo) & (F.lit(True) if reached is None else F.col("ts") > reached))
         new = fresh.groupBy("src", "dst").agg(F.max("ts").alias("last"))
         both = new if live is None else live.unionByName(new).groupBy("src", "dst").agg(F.max("last").alias("last"))
         before, live, reached = live, pin(both.where(F.col("last") >= lo)), hi
-        edges = _one(live, w)
-        old = frame if start != "uniform" else None
-        if old is not None and start in ("carry", "renormalise"):
-            old = _carry(old, edges, start)
-        if old is not None and update == "frontier" and before is not None:
-            old = _settle(old, before, live, w, kernel)
-        frame, its = rank_lanes(edges, [(0, [w])], start=old, **kernel)
-        frame = pin(frame)
-        part = unpack_lanes(frame, [(0, [w])], its)
+        old = None if last is None or start == "uniform" else _begin(last, live, start)
+        work = {}
+        if old is not None and update == "frontier":
+            old, work = settle(old, before, live, **{k: v for k, v in kernel.items() if k in ("alpha", "tol", "dangling")})
+        part = _rank_one(live.select("src", "dst"), w, engine, old, kernel)
+        if log is not None:
+            steps = part.agg(F.max("iterations")).first()[0] or 0
+            log.append({"win": w, "edges": live.count(), "touched": 0, "rounds": 0, **work, "full_steps": steps})
+        unpin(before)
+        last = part.select("v", "rank")
         out = part if out is None else out.unionByName(part)
     return out
 
 
-def _carry(old: DataFrame, edges: DataFrame, start: str) -> DataFrame:
-    """The last vector on the new vertices; newcomers get one over the vertices."""
-    v = edges.selectExpr("src v").union(edges.selectExpr("dst")).distinct()
+def _begin(last: DataFrame, live: DataFrame, start: str) -> DataFrame:
+    """The last vector on the live vertices: as it is (newcomers get one over the vertices), scaled to one, or Eq 4's."""
+    v = live.selectExpr("src v").union(live.selectExpr("dst")).distinct()
+    if start == "eq4":
+        both = warm_start(v.withColumn("win", F.lit(1)), last.withColumn("win", F.lit(0)))
+        return both.select("v", "rank")
     n = v.count() or 1
-    x = v.join(old.select("v", "p0"), "v", "left").selectExpr("0 block", "v", f"coalesce(p0, {1 / n}D) p0")
+    x = v.join(last, "v", "left").select("v", F.coalesce("rank", F.lit(1 / n)).alias("rank"))
     if start == "renormalise":
-        total = x.agg(F.sum("p0")).first()[0] or 1.0
-        x = x.withColumn("p0", F.col("p0") / total)
+        total = x.agg(F.sum("rank")).first()[0] or 1.0
+        x = x.withColumn("rank", F.col("rank") / total)
     return x
 
 
-def _settle(old: DataFrame, before: DataFrame, live: DataFrame, win: int, kernel) -> DataFrame:
-    """Steps over the edges into changed vertices and their successors only; the rest of the vector stays."""
-    b, a = before.select("src", "dst"), live.select("src", "dst")
-    changed = a.exceptAll(b).union(b.exceptAll(a))
-    sources = changed.select(F.col("src").alias("v")).distinct()
-    touched = changed.select(F.col("dst").alias("v")).union(a.join(sources, F.col("src") == F.col("v"), "left_semi").select("dst")).distinct()
-    frame, _ = rank_lanes(_one(live, win), [(0, [win])], start=old, **{**kernel, "tol": None, "max_iter": 2})
-    part = frame.join(touched, "v", "left_semi").select("v", F.col("p0").alias("new"))
-    x = old.select("block", "v", "p0").join(part, "v", "full")
-    return pin(x.select(F.lit(0).alias("block"), "v", F.coalesce("new", "p0").alias("p0")))
+def settle(old: DataFrame, before: DataFrame, live: DataFrame, alpha=0.15, tol=1e-6, dangling="drop", max_rounds: int = 60) -> tuple[DataFrame, dict]:
+    """Update ``old`` (v, rank) where edges changed between ``before`` and ``live`` (src, dst).
+
+    A changed edge alters what its source sends to all its targets, so those are affected first. Each round computes the
+    affected vertices anew from their own in-edges; vertices whose rank moved by more than a vertex's share of the
+    tolerance pass the change on to their targets, which are affected next. Vertices that no change reaches are never
+    read as targets. With other than dropped dangling mass only the certifying steps spread it.
+    """
+    a, b = live.select("src", "dst"), before.select("src", "dst")
+    changed = pin(a.exceptAll(b).union(b.exceptAll(a)))
+    sources = changed.select("src").distinct()
+    out = a.groupBy("src").agg(F.count("*").alias("d"))
+    edges = pin(a.join(out, "src"))
+    reach = pin(edges.join(sources, "src", "left_semi").select(F.col("dst").alias("v")).union(changed.select("dst").join(a.select("dst").distinct(), "dst")).distinct())
+    n = old.count() or 1
+    share = (tol or 1e-6) / n
+    x, touched, rounds = pin(old), 0, 0
+    while rounds < max_rounds and not reach.isEmpty():
+        into = pin(edges.join(reach.withColumnRenamed("v", "dst"), "dst", "left_semi"))
+        touched, rounds = touched + into.count(), rounds + 1
+        got = into.join(x.withColumnRenamed("v", "src"), "src").groupBy(F.col("dst").alias("v")).agg(F.sum(F.expr("rank / d")).alias("g"))
+        anew = reach.join(got, "v", "left").select("v", (alpha / n + (1 - alpha) * F.coalesce("g", F.lit(0.0))).alias("new"))
+        x, past = pin(x.join(anew, "v", "left").select("v", F.coalesce("new", "rank").alias("rank"), F.expr(f"abs(new - rank) > {share}D").alias("moved"))), x
+        moved = x.where("moved").select(F.col("v").alias("src"))
+        reach, gone = pin(edges.join(moved, "src", "left_semi").select(F.col("dst").alias("v")).distinct()), reach
+        x = x.drop("moved")
+        for t in (into, past, gone):
+            unpin(t)
+    for t in (changed, edges, reach):
+        unpin(t)
+    return x, {"touched": touched, "rounds": rounds}

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -47,9 +48,10 @@ def write_blocks(blocks: DataFrame, path: str) -> None:
     blocks.repartition("block", "src").sortWithinPartitions("block", "src", "dst").write.mode("overwrite").partitionBy("block").parquet(path)
 
 
-def write_bucketed_blocks(blocks: DataFrame, name: str, buckets: int) -> None:
-    """A catalogue table whose joins on (block, src) need no exchange."""
-    blocks.write.mode("overwrite").bucketBy(buckets, "block", "src").sortBy("block", "src").saveAsTable(name)
+def read_blocks(spark: SparkSession, path: str, blocks: list[int] | None = None) -> DataFrame:
+    """A block store, or the folders of some blocks only."""
+    df = spark.read.parquet(path)
+    return df.where(F.col("block").isin(blocks)) if blocks is not None else df
 
 
 def write_ranks(ranks: DataFrame, path: str, fmt: str = "parquet") -> None:
@@ -68,8 +70,37 @@ def shared_dir(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
+def unpin(df: DataFrame | None) -> None:
+    """Delete the files behind a table of ``pin`` that no later plan reads."""
+    if df is None:
+        return
+    spark = df.sparkSession
+    for name in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+        if "/pinned/" in name:
+            path = spark._jvm.org.apache.hadoop.fs.Path(name)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def pin(df: DataFrame) -> DataFrame:
     """Cut lineage by a table in the shared folder; lost executors then cost nothing that was pinned."""
     path = f"{shared_dir(df.sparkSession)}/pinned/{uuid.uuid4().hex}"
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def pin_buckets(df: DataFrame, parts: int, *keys: str) -> DataFrame:
+    """As ``pin``, as a table whose rows lie in ``parts`` by the hash of ``keys``: joins and sums on them need no exchange."""
+    spark, name = df.sparkSession, f"pinned_{uuid.uuid4().hex}"
+    df.write.bucketBy(parts, *keys).option("path", f"{shared_dir(spark)}/pinned/{name}").saveAsTable(name)
+    return spark.table(name)
+
+
+def drop_buckets(df: DataFrame | None) -> None:
+    """Forget a table of ``pin_buckets`` and delete its files."""
+    if df is None:
+        return
+    spark = df.sparkSession
+    names = {x.group(0) for f in df.inputFiles() if (x := re.search("pinned_[0-9a-f]{32}", f))}
+    unpin(df)
+    for name in names:
+        spark.sql(f"drop table if exists {name}")
