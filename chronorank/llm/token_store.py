@@ -14,15 +14,14 @@ doc_id are kept, ordered by their ids' hash; null doc_ids come first; an empty t
 
 from __future__ import annotations
 
-import json
 import re
 import zlib
-from array import array
 from collections.abc import Iterator
-from itertools import chain
+from itertools import compress
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -32,22 +31,16 @@ from chronorank.llm.store import checked_rows, drop, materialize, new_path, part
 BLOCK = 1 << 16
 STRIDE = 64
 MAX_LENGTH = 18
-MEMO_WORDS = 300_000
-HOT_WORDS = 40_000
+#: Words that a worker remembers, some 200 bytes each.
+MEMO_WORDS = 1_000_000
+#: Bytes of text whose words are coded together.
+BATCH_BYTES = 1 << 22
 
 _ENCODERS: dict = {}
-#: Words whose pieces are plain to see: runs of letters, single digits, runs of ASCII punctuation but the apostrophe.
-LETTERS, MARKS = "A-Za-zÀ-ÖØ-öø-ÿ", r"!-&(-/:-@\[-`{-~"
-PLAIN = re.compile(f"([{LETTERS}]+)([{MARKS}]*)")
-MIXED = re.compile(f"[{LETTERS}0-9{MARKS}]+")
-PIECES = re.compile(f"[{LETTERS}]+|[0-9]|[{MARKS}]+")
-
-
-def byte_letters() -> str:
-    """The characters that byte-level vocabularies use for bytes 0 to 255."""
-    shown = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
-    rest = iter(range(256, 512))
-    return "".join(chr(b if b in shown else next(rest)) for b in range(256))
+#: Words that can't hold the mark, nor the spelling of a special token.
+PLAIN = re.compile("(?!.*<\\|)[!-~À-ÖØ-öø-ÿ]+")
+#: A control character between words of one call; words of a call.
+MARK, CALL_WORDS = "\x01", 20_000
 
 
 class Encoder:
@@ -56,61 +49,72 @@ class Encoder:
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        with open(path, encoding="utf-8") as f:
-            spec = json.load(f)
         self.library = Tokenizer.from_file(path)
-        self.model = self.library.model
         self.kind = "<u2" if self.library.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "<u4"
-        self.hot: dict[bytes, bytes] = {}  # the first, hence commonest, words: small enough for the processor's cache
-        self.words: dict[bytes, bytes] = {}
-        self.pieces: dict[str, bytes] = {}
-        steps = [n["type"] for n in (spec["normalizer"] or {}).get("normalizers", [])]
-        cuts = [c["type"] for c in (spec["pre_tokenizer"] or {}).get("pretokenizers", [])]
-        self.has_plain = steps == ["NFC", "Replace", "Lowercase"] and cuts == ["Split", "ByteLevel"]
-        self.letters = byte_letters()
+        self.words: dict[str, bytes] = {"": b""}
+        alone = self.library.encode(MARK, add_special_tokens=False).ids
+        between = self.library.encode(f"a {MARK} b", add_special_tokens=False).ids
+        apart = [*self.library.encode("a", add_special_tokens=False).ids, *alone, *self.library.encode("b", add_special_tokens=False).ids]
+        self.mark = alone[0] if len(alone) == 1 and between == apart else None
 
     def whole(self, docs: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.kind).tobytes() for e in self.library.encode_batch_fast(docs, add_special_tokens=False)]
 
-    def piece(self, text: str) -> bytes:
-        """Ids of a lower-case piece that the pre-tokeniser leaves whole: straight to the library's model."""
-        got = self.pieces.get(text)
-        if got is None:
-            shown = text.encode().decode("latin-1").translate(self.letters)
-            got = array("H" if self.kind == "<u2" else "I", [t.id for t in self.model.tokenize(shown)]).tobytes()
-            if len(self.pieces) < MEMO_WORDS:
-                self.pieces[text] = got
-        return got
+    def plain_words(self, words: list[str]) -> list[bytes]:
+        """Ids of words of plain pieces, from one call of the library: a mark between them, which is a single id that no such
+        word has, shows where each ends."""
+        if not words:
+            return []
+        ids = np.array(self.library.encode_batch_fast([f" {MARK} ".join(words)], add_special_tokens=False)[0].ids, self.kind)
+        cut = np.flatnonzero(ids == self.mark)
+        step, raw = np.dtype(self.kind).itemsize, ids.tobytes()
+        ends = [*(cut * step).tolist(), len(raw)]
+        return [raw[x:y] for x, y in zip([0, *((cut + 1) * step).tolist()], ends, strict=True)]
+
+    def words_ids(self, words: list[str]) -> list[bytes]:
+        """Ids of different words. Words met early, the frequent ones, stay in a memo of bounded size."""
+        out = list(map(self.words.get, words))
+        new = [w for w, v in zip(words, out, strict=True) if v is None]
+        fits = [self.mark is not None and PLAIN.fullmatch(w) is not None for w in new]
+        plain, rest = list(compress(new, fits)), [w for w, f in zip(new, fits, strict=True) if not f]
+        got: dict[str, bytes] = {}
+        for at in range(0, len(plain), CALL_WORDS):
+            part = plain[at : at + CALL_WORDS]
+            got.update(zip(part, self.plain_words(part), strict=True))
+        got.update(zip(rest, self.whole(rest), strict=True))
+        if len(self.words) < MEMO_WORDS:
+            self.words.update(got)
+        return [got[w] if v is None else v for w, v in zip(words, out, strict=True)]
 
     def by_word(self, docs: list[bytes]) -> list[bytes]:
         """For tokenizers that drop white space before they look at pieces: the ids of a text are then those of its
-        space-separated words in a row. Words met early, the frequent ones, stay in a memo of bounded size."""
-        split = [d.split() for d in docs]
-        flat = list(chain.from_iterable(split))
-        out = list(map(self.hot.get, flat))
-        cold = [i for i, v in enumerate(out) if v is None]
-        names = [flat[i] for i in cold]
-        found = list(map(self.words.get, names))
-        got: dict[bytes, bytes] = {}
-        rest = []
-        for w in dict.fromkeys([w for w, v in zip(names, found, strict=True) if v is None]):
-            text = w.decode()
-            plain = self.has_plain and PLAIN.fullmatch(text)
-            if plain:
-                got[w] = self.piece(plain[1].lower()) + (self.piece(plain[2]) if plain[2] else b"")
-            elif self.has_plain and "<|" not in text and MIXED.fullmatch(text):
-                got[w] = b"".join(map(self.piece, PIECES.findall(text.lower())))
-            else:
-                rest.append(w)
-        got.update(zip(rest, self.whole([w.decode() for w in rest]), strict=True))
-        for i, w, v in zip(cold, names, found, strict=True):
-            out[i] = got[w] if v is None else v
-        if len(self.hot) < HOT_WORDS:
-            self.hot.update(got)
-        elif len(self.words) < MEMO_WORDS:
-            self.words.update(got)
-        ends = np.cumsum([len(ws) for ws in split]).tolist()
-        return [b"".join(out[e - len(ws) : e]) for e, ws in zip(ends, split, strict=True)]
+        space-separated words in a row. Each different word is coded once; its ids are dealt out to its places."""
+        split = pc.ascii_split_whitespace(pc.ascii_trim_whitespace(pa.array(docs, pa.binary()).cast(pa.string())))
+        coded = split.flatten().dictionary_encode()
+        own = self.words_ids(coded.dictionary.to_pylist())
+        ids = np.frombuffer(b"".join(own), self.kind)
+        size = np.fromiter(map(len, own), np.int64, len(own)) // np.dtype(self.kind).itemsize
+        word = coded.indices.to_numpy()
+        n = size[word]
+        ends = np.cumsum(n)
+        at = np.repeat((np.cumsum(size) - size)[word] - ends + n, n)
+        at += np.arange(len(at))
+        out = ids[at]
+        cuts = np.concatenate([[0], ends])[split.offsets.to_numpy()].tolist()
+        return [out[a:b].tobytes() for a, b in zip(cuts, cuts[1:], strict=False)]
+
+
+def by_bytes(docs: list[bytes], most: int):
+    """The texts in groups of about so many bytes, so that memory doesn't follow their lengths."""
+    held, size = [], 0
+    for d in docs:
+        held.append(d)
+        size += len(d)
+        if size >= most:
+            yield held
+            held, size = [], 0
+    if held:
+        yield held
 
 
 def encoder(path: str) -> Encoder:
@@ -132,9 +136,10 @@ def tokenize(docs: DataFrame, path: str, end_id: int, *, id_col="doc_id", text_c
     def run(batches: Iterator[pa.RecordBatch]):
         coder = encoder(path)
         end = np.array([end_id], coder.kind).tobytes()
-        for part in slices(batches, 300):
+        for part in slices(batches, 2000):
             raw = texts(part)
-            ids = [x + end for x in (coder.by_word(raw) if by_word else coder.whole([t.decode() for t in raw]))]
+            coded = (x for held in by_bytes(raw, BATCH_BYTES) for x in coder.by_word(held)) if by_word else coder.whole([t.decode() for t in raw])
+            ids = [x + end for x in coded]
             n = [len(x) // len(end) for x in ids]
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(ids, pa.binary()), pa.array(n, pa.int64())], ["doc_id", "ids", "n_tokens"])
 
