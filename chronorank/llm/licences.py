@@ -3,9 +3,16 @@
 A unit (a line, or the whole text) is normalised to lower-case words and compared with every template whose size lets
 the coefficient reach the threshold: with b bigrams in the template, a unit needs between t/(2-t)*b and (2-t)/t*b.
 Units outside all these bounds are dropped before their bigrams are built. Templates are a literal of fixed size,
-so nothing shuffles and nothing is broadcast.
+so nothing is broadcast.
 
-Null and empty texts match nothing; texts and rows that repeat match each; empty tables give no rows.
+A licence that is wrapped over lines inside a longer text is found in blocks of lines. A text can hold a template only
+if some of its bigrams are there: words that touch more bigrams than may be missing serve as a sign, and texts without
+any of them are passed over. In the others blocks of at least two lines with words are compared whose first and last line
+share a word with the template and whose number of words is within the bounds; lines without words don't count.
+The best block of a text and template is reported; ties go to the first and shortest. Only those rows are shuffled.
+
+Null and empty texts match nothing; texts and rows that repeat match each; empty tables give no rows; a very long text's
+blocks follow its number of lines, since a block's length is bounded by the template.
 """
 
 from __future__ import annotations
@@ -40,6 +47,57 @@ def bigrams(words: list[str]) -> list[str]:
     return sorted({f"{a} {b}" for a, b in zip(words, words[1:], strict=False)})
 
 
+def signs(words: list[str], threshold: float) -> list[str]:
+    """Words, rarest within the template first, that touch more of its bigrams than a match may lack."""
+    pairs = set(zip(words, words[1:], strict=False))
+    low = threshold / (2 - threshold)
+    spare = len(pairs) * (1 - threshold * (1 + low) / 2)
+    out, touched = [], set()
+    for w in sorted(set(words), key=lambda w: (words.count(w) + 100 * (len(w) < 4), -len(w), w)):
+        if len(touched) > spare:
+            break
+        out.append(w)
+        touched |= {p for p in pairs if w in p}
+    return out
+
+
+def block_bounds(bigrams_: int, threshold: float) -> tuple[int, int]:
+    """Least and greatest number of words of a block."""
+    low = threshold / (2 - threshold)
+    return int(low * bigrams_) + 1, int(bigrams_ / low) + 2
+
+
+def blocks(docs: DataFrame, threshold: float = THRESHOLD, templates: dict[str, str] = TEMPLATES, *, id_col="doc_id", text_col="text") -> DataFrame:
+    """Rows (doc_id, unit, last, licence, dice): the best block of lines, from line ``unit`` to ``last``, of a text and template."""
+    quote = lambda x: "'" + x.replace("'", "\\'") + "'"
+    listed = lambda xs: f"array({', '.join(map(quote, xs))})"
+    made = []
+    for k, t in templates.items():
+        ws = normal_words(t)
+        bi = bigrams(ws)
+        if bi:
+            lo, hi = block_bounds(len(bi), threshold)
+            made.append(f"struct({quote(k)} as licence, {listed(bi)} as bi, {listed(sorted(set(ws)))} as ws, {listed(signs(ws, threshold))} as signs, {lo} as lo, {hi} as hi)")
+    spaced = lambda x: f"split(trim(regexp_replace(lower({x}), '[^a-z0-9]+', ' ')), ' ')"
+    here = F.monotonically_increasing_id()
+    text = F.col(text_col).cast("string")
+    rows = docs.select(F.col(id_col).alias("doc_id"), text.alias("_text")).where("_text is not null and instr(_text, '\\n') > 0")
+    whole = rows.select("doc_id", "_text", F.expr(spaced("_text")).alias("all"), here.alias("row"))
+    marked = whole.select("doc_id", "_text", "row", F.expr(f"filter(array({', '.join(made)}), t -> arrays_overlap(t.signs, all))").alias("ts")).where("row >= 0 and size(ts) > 0")
+    lined = F.expr(f"filter(transform(split(_text, '\\n'), (x, i) -> struct(i, filter({spaced('x')}, w -> w <> '') as ws)), l -> size(l.ws) > 0)")
+    cut = marked.select("doc_id", "row", "ts", lined.alias("ls")).where("size(ls) > 1").select("doc_id", "row", "ls", F.explode("ts").alias("t"))
+    begun = cut.select("doc_id", "row", "t", "ls", F.explode(F.expr("filter(sequence(1, size(ls) - 1), i -> arrays_overlap(ls[i - 1].ws, t.ws))")).alias("i"))
+    begun = begun.select("doc_id", "row", "t", F.expr("slice(ls, i, t.hi)").alias("ls"))
+    # Words up to each line of the slice: lines have a word each, so a block has at most t.hi lines.
+    counted = begun.withColumn("upto", F.expr("aggregate(ls, array(0), (a, l) -> concat(a, array(element_at(a, -1) + size(l.ws))))"))
+    ended = counted.select("doc_id", "row", "t", "ls", F.explode(F.expr("filter(sequence(2, greatest(2, size(ls))), k -> k <= size(ls) and upto[k] between t.lo and t.hi and arrays_overlap(ls[k - 1].ws, t.ws))")).alias("k"))
+    words = ended.select("doc_id", "row", "t", F.expr("ls[0].i as first"), F.expr("ls[k - 1].i as last"), F.expr("flatten(transform(slice(ls, 1, k), l -> l.ws)) as ws"))
+    paired = words.select("doc_id", "row", "t", "first", "last", F.expr("array_distinct(transform(slice(ws, 1, size(ws) - 1), (w, i) -> concat(w, ' ', ws[i + 1])))").alias("b"))
+    scored = paired.select("doc_id", "row", F.col("t.licence").alias("licence"), "first", "last", F.expr("2.0D * size(array_intersect(b, t.bi)) / (size(b) + size(t.bi))").alias("dice"))
+    best = scored.where(f"dice >= {threshold}").groupBy("row", "doc_id", "licence").agg(F.expr("max(struct(dice, -first, -last)) as b"))
+    return best.select("doc_id", F.expr("-b.col2 as unit"), F.expr("-b.col3 as last"), "licence", "b.dice")
+
+
 def scan(docs: DataFrame, threshold: float = THRESHOLD, templates: dict[str, str] = TEMPLATES, *, id_col="doc_id", text_col="text") -> DataFrame:
     """Rows (doc_id, unit, licence, dice): unit is a line's number from 0, or -1 for the whole text."""
     ready = {k: bigrams(normal_words(t)) for k, t in templates.items()}

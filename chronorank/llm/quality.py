@@ -1,12 +1,15 @@
 """Quality rules as a short-circuit cascade, in DataFrame functions only.
 
-Each rule needs some metrics. A sample gives every rule's cost (seconds to measure it) and selectivity (share it
-rejects); rules run in the order of rejections per second. A rule's metrics are computed on texts that no earlier
-rule has rejected: for the rest the text is masked to null, so nothing is split or sorted for it. The order changes
-the work only, never the verdict.
-
-Null and empty texts have no words and fail the word count; repeated rows are judged each; extra columns are kept
-if no metric has their name, and names in the input that metrics use are set aside by the operator.
+Each rule needs some metric steps. A sample tells what every step costs beyond the steps it builds on (the least of
+several timings, less that of a run without it) and which rules reject which rows. The order is then chosen greedily:
+next comes the rule with the most rejections, among rows that no earlier rule has rejected, for the cost of the
+steps that only it still needs. Steps are computed on texts that no earlier rule has rejected: for the rest the text
+is masked to null, so nothing is split or sorted for it. The order changes the work and the name of the first rule
+that rejects, never the verdict.
+
+Null and empty texts have no words and fail the word count; repeated rows are judged each; a text's length changes
+nothing but the work; rules with equal rates go in the order of the list; extra columns are kept if no metric has
+their name, and names in the input that metrics use are set aside by the operator; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -24,6 +27,10 @@ from chronorank.llm.store import drop, materialize
 SPACE = r"[ \t\n\x0B\f\r]+"
 SYMBOLS = r"[#*$%&|<>]"
 SAMPLE_ROWS = 2_000
+#: Timings of a step on the sample, of which the least counts; cost below which a step counts as free, in seconds.
+TIMINGS, FREE = 3, 1e-3
+LETTERS = r"\p{L}[^ \t\n\x0B\f\r]*"
+BULLET, ELLIPSIS = r"^[ \t]*[-*\u2022\u2023\u25AA]", r"(\.\.\.|\u2026)[ \t]*$"
 #: Up to so many different repeated windows, membership is tested one by one; beyond, positions are sorted.
 FEW = 12
 
@@ -80,6 +87,17 @@ def repeats(df: DataFrame, text: Column) -> DataFrame:
     )
 
 
+def letters(df: DataFrame, text: Column) -> DataFrame:
+    """n_letter_words: words with a letter of any script."""
+    return df.withColumn("n_letter_words", F.regexp_count(text, F.lit(LETTERS)).cast("long"))
+
+
+def line_marks(df: DataFrame, text: Column) -> DataFrame:
+    """Lines that begin as an item of a list, and lines that end in an ellipsis."""
+    count = lambda p: F.size(F.filter("_lines", lambda x: x.rlike(p))).cast("long")
+    return df.withColumn("n_bullet_lines", count(BULLET)).withColumn("n_ellipsis_lines", count(ELLIPSIS))
+
+
 #: Each metric step: the columns it makes, the steps it needs.
 STEPS: dict[str, tuple[Callable, tuple[str, ...], tuple[str, ...]]] = {
     "words": (words, ("n_words",), ()),
@@ -87,6 +105,8 @@ STEPS: dict[str, tuple[Callable, tuple[str, ...], tuple[str, ...]]] = {
     "symbols": (symbols, ("n_symbols",), ()),
     "lines": (lines, ("n_lines", "n_dup_lines"), ()),
     "repeats": (repeats, ("n_repeat_words",), ("words",)),
+    "letters": (letters, ("n_letter_words",), ()),
+    "line_marks": (line_marks, ("n_bullet_lines", "n_ellipsis_lines"), ("lines",)),
 }
 
 
@@ -105,15 +125,28 @@ RULES = (
     Rule("repeated_lines", ("lines",), "10 * n_dup_lines > 3 * n_lines"),
 )
 BASE = ("too_few_words", "repeats_itself")
+#: Rules on further metrics, whose steps only rows that pass the others pay for.
+FURTHER = (
+    Rule("few_letters", ("words", "letters"), "10 * n_letter_words < 8 * n_words"),
+    Rule("bullet_lines", ("line_marks",), "10 * n_bullet_lines > 9 * n_lines"),
+    Rule("ellipsis_lines", ("line_marks",), "10 * n_ellipsis_lines > 3 * n_lines"),
+)
+#: Steps whose metrics ``report`` gives for every row.
+REPORTED = ("words", "word_chars", "symbols", "lines", "repeats")
 
 
-def steps_of(rule: Rule) -> list[str]:
-    out = []
-    for s in rule.needs:
-        out += [x for x in (*STEPS[s][2], s) if x not in out]
+def needed(names) -> list[str]:
+    """Steps with those that they build on, each after what it needs."""
+    out: list[str] = []
+    for s in names:
+        out += [x for x in (*needed(STEPS[s][2]), s) if x not in out]
     return out
 
 
+def steps_of(rule: Rule) -> list[str]:
+    return needed(rule.needs)
+
+
 def measure(df: DataFrame, text: Column, steps, done: set[str]) -> DataFrame:
     for s in steps:
         if s not in done:
@@ -122,29 +155,67 @@ def measure(df: DataFrame, text: Column, steps, done: set[str]) -> DataFrame:
     return df
 
 
-def plan(docs: DataFrame, rules=RULES, text_col="text", sample_rows: int = SAMPLE_ROWS) -> list[tuple[Rule, float, float]]:
-    """(rule, cost, selectivity) in the order to run them; only this estimate uses a sample, of about ``sample_rows``."""
+def greedy(rules, costs: dict[str, float], verdicts: list[tuple[int, int]], paid=()) -> list[tuple[Rule, float, float]]:
+    """(rule, cost, selectivity) in the order to run them. ``verdicts``: (bits of the rules that reject, rows); selectivity is
+    among the rows left, cost that of the steps not yet paid."""
+    left, done, out = list(enumerate(rules)), set(paid), []
+    rows = list(verdicts)
+    while left:
+        total = sum(n for _, n in rows) or 1
+        scored = []
+        for i, r in left:
+            cost = sum(costs[s] for s in steps_of(r) if s not in done)
+            share = sum(n for bits, n in rows if bits >> i & 1) / total
+            scored.append((share / max(cost, FREE), -i, r, cost, share))
+        _, i, rule, cost, share = max(scored, key=lambda x: x[:2])
+        out.append((rule, cost, share))
+        done |= set(steps_of(rule))
+        left = [x for x in left if x[0] != -i]
+        rows = [x for x in rows if not x[0] >> -i & 1]
+    return out
+
+
+def plan(docs: DataFrame, rules=RULES + FURTHER, text_col="text", sample_rows: int = SAMPLE_ROWS, paid=()) -> list[tuple[Rule, float, float]]:
+    """(rule, cost, selectivity) in the order to run them; only this estimate uses a sample, of about ``sample_rows``.
+    ``paid``: steps that are computed for every row anyway."""
     total = docs.count()
     share = min(1.0, sample_rows / max(1, total))
     sample = materialize(docs.select(F.col(text_col).alias("_text")).sample(share, seed=7), "sample")
-    found = []
-    for rule in rules:
-        began = time.perf_counter()
-        row = measure(sample, F.col("_text"), steps_of(rule), set()).agg(F.avg(F.expr(f"cast(({rule.fails}) as int)"))).first()
-        found.append((rule, time.perf_counter() - began, row[0] or 0.0))
+
+    def seconds(steps) -> float:
+        used = [c for s in steps for c in STEPS[s][1]]
+        found = []
+        for _ in range(TIMINGS):
+            began = time.perf_counter()
+            measure(sample, F.col("_text"), steps, set()).agg(F.count("_text"), *[F.max(c) for c in used]).first()
+            found.append(time.perf_counter() - began)
+        return min(found)
+
+    steps = [s for s in needed([s for r in rules for s in steps_of(r)]) if s not in paid]
+    spent = {(): seconds([])}
+    for s in steps:
+        for chain in (tuple(needed([s])[:-1]), tuple(needed([s]))):
+            spent[chain] = spent.get(chain) or seconds(list(chain))
+    costs = {s: max(0.0, spent[tuple(needed([s]))] - spent[tuple(needed([s])[:-1])]) for s in steps}
+    bits = " + ".join(f"if(coalesce({r.fails}, false), {1 << i}, 0)" for i, r in enumerate(rules))
+    judged = measure(sample, F.coalesce("_text", F.lit("")), needed([s for r in rules for s in steps_of(r)]), set())
+    verdicts = [(r.bits, r.n) for r in judged.groupBy(F.expr(bits).alias("bits")).agg(F.count("*").alias("n")).collect()]  # 2 ** rules rows at most
     drop(sample)
-    return sorted(found, key=lambda x: -x[2] / x[1])
+    return greedy(rules, costs, verdicts, paid)
 
 
-def cascade(docs: DataFrame, rules, text_col="text", mask=True) -> DataFrame:
+def cascade(docs: DataFrame, rules, text_col="text", mask=True, always=()) -> DataFrame:
     """Add ``failed_rule``: the first rule, in the given order, that rejects the text; null if none does.
 
-    With ``mask`` a metric is null where an earlier rule has rejected the text; without, metrics hold everywhere.
+    With ``mask`` a metric is null where an earlier rule has rejected the text; metrics of the steps ``always``, and
+    without it all, hold everywhere.
     """
     df, done = docs.withColumn("failed_rule", F.lit(None).cast("string")), set()
+    df = measure(df, F.coalesce(F.col(text_col), F.lit("")), needed(always), done)
     for rule in rules:
-        text = F.expr(f"case when failed_rule is null then coalesce(`{text_col}`, '') end") if mask else F.coalesce(F.col(text_col), F.lit(""))
-        df = measure(df, text, steps_of(rule), done)
+        if any(s not in done for s in steps_of(rule)):
+            text = F.expr(f"case when failed_rule is null then coalesce(`{text_col}`, '') end") if mask else F.coalesce(F.col(text_col), F.lit(""))
+            df = measure(df, text, steps_of(rule), done)
         verdict = F.expr(f"coalesce(failed_rule, case when {rule.fails} then '{rule.name}' end)")
         df = df.withColumn("failed_rule", verdict)
     # The row number, always true, keeps filters on the verdict above it: pushed down, they would repeat every metric.
@@ -152,7 +223,7 @@ def cascade(docs: DataFrame, rules, text_col="text", mask=True) -> DataFrame:
     return df.drop(*[c for c in df.columns if c.startswith("_") and c not in docs.columns])
 
 
-def keep_good(docs: DataFrame, rules=RULES, text_col="text") -> DataFrame:
+def keep_good(docs: DataFrame, rules=RULES + FURTHER, text_col="text") -> DataFrame:
     """The rows of ``docs`` that no rule rejects, with the columns of ``docs``."""
     own = docs.columns
     held = docs.select(F.struct(*[F.col(f"`{c}`") for c in own]).alias("_row"), F.col(f"`{text_col}`").alias("_t"))
@@ -161,8 +232,9 @@ def keep_good(docs: DataFrame, rules=RULES, text_col="text") -> DataFrame:
     return judged.where("failed_rule is null").select("_row.*")
 
 
-def report(docs: DataFrame, rules=RULES, *, id_col="doc_id", text_col="text") -> DataFrame:
-    """Every metric of every document with the cascade's verdict."""
+def report(docs: DataFrame, rules=RULES + FURTHER, *, id_col="doc_id", text_col="text", always=REPORTED) -> DataFrame:
+    """The metrics of the steps ``always`` for every document, those of the others where no earlier rule rejects, and the
+    cascade's verdict."""
     held = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("_t"))
-    order = [r for r, _, _ in plan(docs, rules, text_col)]
-    return cascade(held, order, "_t", mask=False)
+    order = [r for r, _, _ in plan(docs, rules, text_col, paid=always)]
+    return cascade(held, order, "_t", always=always)
