@@ -7,7 +7,8 @@ Newton steps on the dual need, per source, the words taken and their slope; each
 (source, size) cells, kept inside a bracket that shrinks as in bisection. Cells sum exactly, in decimals, so that
 reruns agree to the last bit. Rates become whole copies by systematic rounding along the sizes of a source: running
 sums of the rates' fractions, in fixed point, over range partitions. At each size the copies so far differ from the
-rates so far by less than one, so a source misses its target by less than its largest document.
+rates so far by less than one, so a source misses its target by less than its largest document. Then a few documents of
+every size class, fixed in number, are rounded the other way to close what is left to about the smallest of them.
 
 Null text has size 0 and takes nothing; null sources form one source, last; rows that repeat are documents of their
 own; an empty table gives no rows. The number of sources is bounded by a parameter, and checked.
@@ -26,6 +27,8 @@ from chronorank.llm.store import checked_rows, materialize, partitions
 #: Fixed-point units of a rate, in the Newton sums and in the rounding.
 UNIT = 1 << 30
 FRACTION = 1 << 24
+#: Documents of a size class, by source, that may be rounded the other way.
+SPARE = 8
 WORD = r"[^ \t\n\x0B\f\r]+"
 
 
@@ -119,13 +122,35 @@ def mix(docs: DataFrame, weights=(5.0, 2.0, 1.0), share=1.5, cap=2.0, *, id_col=
 
 
 def _round(rated: DataFrame) -> DataFrame:
-    """Add ``copies``: base, plus one wherever the running sum of parts over (source, size) passes a whole number."""
+    """Add ``copies``: base, plus one wherever the running sum of parts over (source, size) passes a whole number; then a few
+    documents of every size are rounded the other way, as ``settle`` finds, to meet the source's target."""
     order = ["size", F.xxhash64("doc_id", "sid"), "doc_id"]
-    dealt = rated.repartitionByRange(partitions(rated.sparkSession), "sid", *order).withColumn("pid", F.spark_partition_id())
+    dealt = rated.repartitionByRange(partitions(rated.sparkSession), "sid", *order).withColumn("pid", F.spark_partition_id()).withColumn("rid", F.monotonically_increasing_id())
     dealt = materialize(dealt, "dealt")
     sums = dealt.groupBy("sid", "pid").agg(F.sum("part").alias("own"))
     before = sums.withColumn("before", F.sum("own").over(Window.partitionBy("sid").orderBy("pid")) - F.col("own")).drop("own")
     inside = dealt.withColumn("upto", F.sum("part").over(Window.partitionBy("sid", "pid").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)))
     half = FRACTION // 2
     passed = F.expr(f"(before + upto + {half}) div {FRACTION} - (before + upto - part + {half}) div {FRACTION}")
-    return inside.join(before, ["sid", "pid"]).withColumn("copies", F.col("base") + passed)
+    first = materialize(inside.join(before, ["sid", "pid"]).withColumn("up", passed).drop("before", "upto"), "rounded")
+    changed = settle(first, order)
+    return first.join(changed, "rid", "left").withColumn("copies", F.expr("base + if(turn, 1 - up, up)")).drop("turn", "rid")
+
+
+def settle(first: DataFrame, order) -> DataFrame:
+    """(rid, turn): documents whose rounding is turned round.
+
+    By source, size class (powers of two) and direction, the first ``SPARE`` documents that have a fraction are candidates, so
+    a source has some hundreds at most. From the largest down, each whose turn brings the source nearer to its target is
+    turned.
+    """
+    missing = first.groupBy("sid").agg((F.max("target") - F.sum(F.expr("(base + up) * size"))).alias("gap"))
+    free = first.where("part > 0 and size > 0").withColumn("class", F.expr("cast(floor(log2(size)) as int)")).select("sid", "pid", "rid", "size", "doc_id", "class", "up")
+    own = Window.partitionBy("sid", "class", "up", "pid").orderBy(*order, "rid")
+    free = free.withColumn("i", F.row_number().over(own)).where(f"i <= {SPARE}")
+    free = free.withColumn("i", F.row_number().over(Window.partitionBy("sid", "class", "up").orderBy(*order, "rid"))).where(f"i <= {SPARE}")
+    lists = free.join(missing, "sid").groupBy("sid", "gap")
+    picked = lists.agg(F.expr("reverse(sort_array(collect_list(struct(size, -up, -i, rid))))").alias("c"))
+    nearer = """aggregate(transform(c, x -> struct(if(x.col2 = 0, x.size, -x.size) as d, x.rid as rid)), struct(gap as left, cast(array() as array<bigint>) as out),
+        (a, x) -> if(abs(a.left - x.d) < abs(a.left), struct(a.left - x.d as left, concat(a.out, array(x.rid)) as out), a), a -> a.out)"""
+    return picked.select(F.explode(F.expr(nearer)).alias("rid"), F.lit(True).alias("turn"))

@@ -20,11 +20,14 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from chronorank.llm.fuzzy_lines import DOCUMENTS, similar_lines
 from chronorank.llm.graph import components
 from chronorank.llm.store import materialize, partitions, pick, slices, texts
 
 SEED = 42
 HOT_BUCKET = 50_000
+#: Blocks of the longest keys: beyond, hot buckets are tiled.
+MOST_BLOCKS = 10
 #: Fingerprints of a bucket that are compared at once.
 STRIP = 1 << 22
 
@@ -139,24 +142,63 @@ def _bucket_edges(keyed: DataFrame, distance: int) -> DataFrame:
 
 
 def links(fps: DataFrame, distance: int = 4) -> DataFrame:
-    """Edges (a, b) between distinct fingerprints, enough to connect all that links connect."""
-    masks = block_masks(choose_blocks(max(2, fps.count()), distance), distance)
-    keyed = _keyed(fps, masks)
-    sizes = keyed.groupBy("t", "key").agg(F.count("*").alias("n")).where(F.col("n") > HOT_BUCKET)
-    hot = materialize(sizes.select("t", "key"), "hot")
-    if hot.isEmpty():
-        return _bucket_edges(keyed, distance)
-    cold = keyed.join(hot, ["t", "key"], "left_anti")
-    again = keyed.join(hot, ["t", "key"], "left_semi").select("fp").distinct()
-    return _bucket_edges(cold, distance).union(_bucket_edges(_keyed(again, block_masks(10, distance)), distance))
+    """Edges (a, b) between distinct fingerprints, enough to connect all that links connect.
+
+    Fingerprints of a bucket above ``HOT_BUCKET`` are keyed anew, with one block more a time, which makes keys longer. Keys
+    that are still hot after the last choice are cut into tiles, and every two tiles meet in a task of their own.
+    """
+    blocks, found, left = choose_blocks(max(2, fps.count()), distance), None, fps
+    while True:
+        keyed = _keyed(left, block_masks(blocks, distance))
+        sizes = keyed.groupBy("t", "key").agg(F.count("*").alias("n")).where(F.col("n") > HOT_BUCKET)
+        hot = materialize(sizes, "hot")
+        if hot.isEmpty():
+            part = _bucket_edges(keyed, distance)
+            return part if found is None else found.union(part)
+        part = _bucket_edges(keyed.join(hot, ["t", "key"], "left_anti"), distance)
+        found = part if found is None else found.union(part)
+        if blocks >= MOST_BLOCKS:
+            return found.union(_bucket_edges(_tiled(keyed, hot), distance))
+        blocks, left = min(MOST_BLOCKS, blocks + 2), materialize(keyed.join(hot, ["t", "key"], "left_semi").select("fp").distinct(), "again")
+
+
+def _tiled(keyed: DataFrame, hot: DataFrame) -> DataFrame:
+    """Rows of hot keys, once for every pair of tiles that they belong to; the pair becomes part of the key."""
+    tiles = hot.withColumn("tiles", F.ceil(F.col("n") * 2 / HOT_BUCKET).cast("int")).select("t", "key", "tiles")
+    own = keyed.join(tiles, ["t", "key"]).withColumn("tile", F.expr("cast(pmod(xxhash64(fp), tiles) as int)"))
+    pairs = "transform(sequence(0, tiles - 1), o -> least(o, tile) * tiles + greatest(o, tile))"
+    return own.select(F.explode(F.expr(pairs)).alias("pair"), "t", "key", "fp").select(F.expr("cast(xxhash64(t, pair) as long)").alias("t"), "key", "fp")
 
 
 def near_duplicates(docs: DataFrame, distance: int = 4, *, id_col="doc_id", text_col="text", shingle: int = 4) -> DataFrame:
     """Rows (doc_id, fp, component_id): the smallest doc_id that links reach, itself included."""
     marked = materialize(fingerprints(docs, id_col=id_col, text_col=text_col, shingle=shingle), "fingerprints")
     firsts = materialize(marked.groupBy("fp").agg(F.min("doc_id").alias("first")), "firsts")
+    tied = firsts.groupBy("first").agg(F.count("*").alias("n")).where("n > 1 or first is null")
+    if firsts.schema["first"].dataType.typeName() in ("long", "integer") and tied.isEmpty():
+        # Every fingerprint goes by its smallest doc_id, so a component's smallest node is its name, and nothing meets by component.
+        x, y = (firsts.select(F.col("fp").alias(c), F.col("first").cast("long").alias(f"{c}_id")) for c in "ab")
+        edges = links(firsts.select("fp"), distance).join(x, "a").join(y, "b").select(F.col("a_id").alias("a"), F.col("b_id").alias("b"))
+        named = firsts.join(components(edges), F.expr("first = node"), "left").select("fp", F.coalesce("root", "first").cast(marked.schema["doc_id"].dataType).alias("component_id"))
+        return marked.join(named, "fp").select("doc_id", "fp", "component_id")
     found = components(links(firsts.select("fp"), distance))
     roots = firsts.join(found, firsts.fp == found.node, "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
     lowest = roots.groupBy("root").agg(F.min("first").alias("component_id"))
     named = roots.join(lowest, "root").select("fp", "component_id")
     return marked.join(named, "fp").select("doc_id", "fp", "component_id")
+
+
+def near_copies(distinct: DataFrame, distance: int = 4) -> DataFrame:
+    """(node, root) of different texts (ln, line) that have a near copy: five-word shingles of Jaccard similarity 0.8 or more.
+
+    Fingerprints of five-word shingles are linked as above; a link proposes a pair, and exact similarity decides. Texts of
+    similarity 0.8 differ in about ten bits, beyond what blocks can find at this width, so MinHash bands propose the
+    pairs that are too far apart. Equal fingerprints propose each text with the first of them.
+    """
+    marked = materialize(fingerprints(distinct, id_col="ln", text_col="line", shingle=5), "fingerprints")
+    firsts = materialize(marked.groupBy("fp").agg(F.min("doc_id").alias("first")), "firsts")
+    found = materialize(links(firsts.select("fp"), distance), "links")
+    x, y = (firsts.select(F.col("fp").alias(c), F.col("first").alias(f"{c}_ln")) for c in "ab")
+    pairs = found.join(x, "a").join(y, "b").select(F.col("a_ln").alias("a"), F.col("b_ln").alias("b"))
+    same = marked.join(firsts, "fp").where("doc_id <> first").selectExpr("doc_id a", "first b")
+    return similar_lines(distinct, DOCUMENTS, pairs.union(same))

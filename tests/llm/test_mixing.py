@@ -63,3 +63,16 @@ def test_targets(sizes):
     free = [x / w for x, w, s in zip(t, weights, sizes, strict=True) if x < 2 * s - 1e-9]
     assert all(math.isclose(x, free[0]) for x in free)
     assert all(x / w <= free[0] + 1e-9 for x, w in zip(t, weights, strict=True)) if free else True
+
+
+def test_sources_meet_their_targets(spark, sf):
+    """At sf0.01: 50 documents a source. One source has only large documents left to turn."""
+    docs = spark.read.parquet(f"{sf.replace('sf0.001', 'sf0.01')}/documents.parquet")
+    got = mixing.mix(docs, keep=("source",)).collect()
+    taken, target = defaultdict(int), {}
+    for r in got:
+        taken[r.source] += r.taken
+        target[r.source] = r.target
+        assert r.copies in (math.floor(r.rate), math.ceil(r.rate))
+    off = sorted(abs(taken[s] - t) / t for s, t in target.items())
+    assert off[-1] < 0.03 and off[-2] < 0.01

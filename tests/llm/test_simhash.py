@@ -74,3 +74,18 @@ def test_components_of_a_path(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(n)] + [(1000, 1001), (5000, 5000)], "a long, b long")
     got = {r.node: r.root for r in graph.components(edges).collect()}
     assert got == {i: 0 for i in range(n + 1)} | {1000: 1000, 1001: 1000}
+
+
+def test_hot_keys_after_the_last_choice_of_blocks(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "HOT_BUCKET", 12)
+    rng = np.random.default_rng(6)
+    fps = sorted({sum(1 << int(k) for k in rng.choice(8, int(rng.integers(0, 9)), replace=False)) for _ in range(200)})  # all differ in the low byte only
+    df = spark.createDataFrame([(x,) for x in fps], "fp long")
+    got = {r.node: r.root for r in graph.components(simhash.links(df, 2)).collect()}
+    assert set(got) == set(fps) and set(got.values()) == {min(fps)}
+
+
+def test_repeated_and_missing_ids_name_components_alike(spark):
+    text = " ".join(f"w{i}" for i in range(50))
+    for ids in ([5, 9, 2], [5, 5, 2], [None, 9, 2]):
+        check(spark.createDataFrame([(i, t) for i, t in zip(ids, (text, text + " more", "else entirely other words"), strict=True)], "doc_id long, text string"))
