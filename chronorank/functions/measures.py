@@ -177,7 +177,8 @@ def rank_mass(ranks: DataFrame) -> DataFrame:
 def run_metrics(spark: SparkSession) -> dict[str, float]:
     """What the session has done so far, as its status store sees it: stages, tasks and failures; shuffled and spilled
     bytes, and the largest executor's peak of execution memory."""
-    stages = spark._jsc.sc().statusStore().stageList(None)
+    sc = spark.sparkContext
+    stages = spark._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), sc._jvm.java.util.ArrayList())
     out = dict.fromkeys(("stages", "tasks", "failed", "shuffle_read", "shuffle_written", "spilled", "peak_memory"), 0)
     it = stages.iterator()
     while it.hasNext():

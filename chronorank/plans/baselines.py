@@ -18,6 +18,10 @@ from chronorank.plans.blocks import Piece
 from chronorank.sources.tables import pin, unpin
 
 
+#: Tolerance to which the affected-set update settles at most.
+SETTLED = 1e-6
+
+
 def _one(edges: DataFrame, win: int) -> DataFrame:
     return edges.selectExpr("0 block", "src", "dst", f"{win} win_lo", f"{win} win_hi")
 
@@ -71,7 +75,8 @@ def streaming_rank(events: DataFrame, grid: WindowGrid, start: str = "eq4", upda
         old = None if last is None or start == "uniform" else _begin(last, live, start)
         work = {}
         if old is not None and update == "frontier":
-            old, work = settle(old, before, live, **{k: v for k, v in kernel.items() if k in ("alpha", "tol", "dangling")})
+            # Closer than this the certifying steps, which need no job each, are the cheaper way.
+            old, work = settle(old, before, live, tol=max(kernel.get("tol") or 0.0, SETTLED), **{k: v for k, v in kernel.items() if k in ("alpha", "dangling")})
         part = _rank_one(live.select("src", "dst"), w, engine, old, kernel)
         if log is not None:
             steps = part.agg(F.max("iterations")).first()[0] or 0
@@ -109,7 +114,7 @@ def settle(old: DataFrame, before: DataFrame, live: DataFrame, alpha=0.15, tol=1
     sources = changed.select("src").distinct()
     out = a.groupBy("src").agg(F.count("*").alias("d"))
     edges = pin(a.join(out, "src"))
-    reach = pin(edges.join(sources, "src", "left_semi").select(F.col("dst").alias("v")).union(changed.select("dst").join(a.select("dst").distinct(), "dst")).distinct())
+    reach = pin(edges.join(sources, "src", "left_semi").select(F.col("dst").alias("v")).union(changed.select("dst").join(old.select(F.col("v").alias("dst")), "dst")).distinct())
     n = old.count() or 1
     share = (tol or 1e-6) / n
     x, touched, rounds = pin(old), 0, 0
