@@ -1,19 +1,26 @@
 """Near-duplicate lines: MinHash of character shingles, banding, exact Jaccard, one line kept per component.
 
-Equal lines collapse first by a 128-bit digest of their normalised text. Distinct lines get signatures over
-``SHINGLE`` consecutive characters; ``BANDS`` bands of ``ROWS`` values find a pair of similarity 0.8 with probability
-1 - (1 - 0.8**5)**14 = 0.996, and rarely one of low similarity. Bands go in rounds: a bucket whose lines earlier
-rounds have already connected is not opened again. An open bucket's texts meet in a task, which checks exact Jaccard
-similarity and returns a spanning forest, never all pairs. Buckets above ``HOT`` lines are cut into tiles, and
-every pair of tiles meets in a task of its own, so no pair of a bucket goes unchecked. Components of the forest's
-edges are found by distributed union-find, and their earliest ranked occurrence stays.
-
-Every unit with a word takes part; one of fewer than ``SHINGLE`` characters is a single shingle. Null text has no lines; repeated rows are documents of their own; null
-doc_ids rank first; an empty table gives no rows.
+Equal lines collapse first by a 128-bit digest of their normalised text. Distinct lines get a one-permutation MinHash
+over ``SHINGLE`` consecutive characters: every shingle is hashed once, falls into a bin, and each bin keeps its least
+hash; an empty bin borrows from the first full one of a fixed series of bins, so two lines agree in a bin with their
+Jaccard similarity as probability. Bins form bands, whose number and width follow from the number of lines
+(``plan_bands``): a pair of similarity 0.8 shares one with probability 0.996, and unrelated lines rarely do.
+
+A band's bucket of up to ``SMALL`` lines gives its pairs; a larger one gives the pairs of its first line, and is kept.
+Size codes in the keys' last byte drop pairs that can't reach the similarity. Each pair is checked once, by exact
+Jaccard similarity of the two texts. Large buckets that the links found so far leave in parts are opened: their texts
+meet in tasks that return a spanning forest, never all pairs. Beyond ``HOT`` lines, lines outside the bucket's
+main part meet everyone else in tiles; lines of the main part never meet each other again. No pair of a bucket goes
+unchecked. Components of all links are found by distributed union-find, and their earliest ranked occurrence stays.
+
+Every unit with a word takes part; one of fewer than ``SHINGLE`` characters is a single shingle, and very long ones are
+compared whole. Null text has no lines; repeated rows are documents of their own; of ties in rank the smaller row
+name is first; null doc_ids rank first; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from typing import NamedTuple
 
@@ -27,33 +34,44 @@ from chronorank.llm.graph import components
 from chronorank.llm.line_dedup import keyed, split_units
 from chronorank.llm.store import drop, materialize, partitions, slices, texts, tidy
 
-SHINGLE, BANDS, ROWS, THRESHOLD = 5, 14, 5, 0.8
-ROUNDS = ((0, 1), (2, 3, 4), (5, 6, 7, 8, 9, 10, 11, 12, 13))
+SHINGLE, THRESHOLD, MISS = 5, 0.8, 0.004
+#: Similarity of unrelated texts, and how many of them a text may meet by chance, about.
+BACKGROUND, CHANCE = 0.05, 0.1
 MIN_WORDS = 1
-HOT = 10_000
+SMALL, HOT = 8, 10_000
+#: Bits of the filter that says whose texts are needed.
+SIEVE = 1 << 26
 #: Words of a shingle of whole documents.
 WORDS = 5
-_MIX = np.random.default_rng(20).integers(1, 1 << 32, (2, BANDS * ROWS), dtype=np.uint64).astype(np.uint32)
-_MIX[0] |= 1
+#: Sizes of similar sets differ by at most CODES steps of a code that grows by a factor of 1.06.
+CODE, CODES = math.log(1.06), math.ceil(math.log(1 / THRESHOLD) / math.log(1.06)) + 1
+_EMPTY = np.uint32(0xFFFFFFFF)
+
+
+def normal_units(text: bytes, unit: str) -> tuple[list[tuple[int, int]], list[str]]:
+    """Byte spans of the units, and their normalised texts, empty where a unit has no word."""
+    spans = split_units(text, unit)
+    parts = text.decode().casefold().split("\n") if unit == "line" else [text[a:b].decode().casefold() for a, b in spans]
+    return spans, [" ".join(x.split()) for x in parts]
 
 
 def lines(rows: DataFrame, unit: str, min_words: int) -> DataFrame:
-    """(row, unit, start, stop, digest, line): ``line`` is the normalised text."""
+    """(row, rank, unit, start, stop, digest, line): ``line`` is the normalised text."""
 
     def run(batches):
         for batch in slices(batches, 500):
-            out, of = [[] for _ in range(6)], []
-            for i, (row, text) in enumerate(zip(batch.column("row").to_pylist(), texts(batch), strict=True)):
-                for k, (a, b) in enumerate(split_units(text, unit)):
-                    words = text[a:b].decode().casefold().split()
-                    line = " ".join(words)
-                    if len(words) >= min_words:
-                        for c, v in zip(out, (row, k, a, b, xxhash.xxh3_128_digest(line), line), strict=True):
-                            c.append(v)
-                        of.append(i)
-            kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.string())
-            cols = [pa.array(c, t) for c, t in zip(out, kinds, strict=True)]
-            yield pa.RecordBatch.from_arrays([cols[0], batch.column("rank").take(pa.array(of, pa.int64())), *cols[1:]], names)
+            of, ks, spans, held = [], [], [], []
+            for i, text in enumerate(texts(batch)):
+                where, parts = normal_units(text, unit)
+                real = [k for k, x in enumerate(parts) if x and (min_words <= 1 or x.count(" ") + 1 >= min_words)]
+                of += [i] * len(real)
+                ks += real
+                spans += [where[k] for k in real]
+                held += [parts[k] for k in real]
+            ends = np.array(spans, np.int32).reshape(-1, 2)
+            own = pa.array(of, pa.int64())
+            cols = [batch.column("row").take(own), batch.column("rank").take(own), pa.array(ks, pa.int32()), pa.array(ends[:, 0]), pa.array(ends[:, 1]), pa.array([xxhash.xxh3_128_digest(x) for x in held], pa.binary()), pa.array(held, pa.string())]
+            yield pa.RecordBatch.from_arrays(cols, names)
 
     names = ["row", "rank", "unit", "start", "stop", "digest", "line"]
     spec = f"row long, rank {rows.schema['rank'].dataType.simpleString()}, unit int, start int, stop int, digest binary, line string"
@@ -73,97 +91,244 @@ def similar(a: frozenset, b: frozenset) -> bool:
     return both * 5 >= (len(a) + len(b) - both) * 4
 
 
-def band_keys(lines_: list[str], bands) -> np.ndarray:
-    """A 64-bit key per line and band."""
+def plan_bands(n: int) -> tuple[int, int]:
+    """(bands, values a band) for ``n`` texts: bands as narrow as chance meetings allow, as many as the recall needs."""
+    for rows in range(4, 20):
+        bands = math.ceil(math.log(MISS) / math.log(1 - THRESHOLD**rows))
+        if bands * n * BACKGROUND**rows <= CHANCE:
+            break
+    return bands, rows
+
+
+def _probes(bins: int) -> np.ndarray:
+    """The fixed series of bins that an empty bin asks, by bin."""
+    return np.random.default_rng(20).integers(0, bins, (64, bins))
+
+
+def bin_minima(h: np.ndarray, size: np.ndarray, bins: int, probes: np.ndarray) -> np.ndarray:
+    """Least 32-bit hash of every text and bin; ``h`` holds the texts' hashes in a row, ``size`` of each."""
+    place = np.repeat(np.arange(len(size), dtype=np.int64) * bins, size)
+    place += (h >> np.uint32(16)) * np.uint32(bins) >> np.uint32(16)
+    out = np.full(len(size) * bins, _EMPTY, np.uint32)
+    np.minimum.at(out, place, h * np.uint32(0x9E3779B1))  # an odd factor, so that the bin doesn't tell the value
+    need = np.flatnonzero(out == _EMPTY)
+    own = out.copy()
+    for t, ask in enumerate(probes):
+        if not len(need):
+            break
+        bin_ = need % bins
+        got = own[need - bin_ + ask[bin_]]
+        full = got != _EMPTY
+        out[need[full]] = got[full] * np.uint32(2 * t + 3)
+        need = need[~full]
+    return out.reshape(len(size), bins)
+
+
+def character_hashes(lines_: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """32-bit hashes of all shingles of the lines in a row, and their number by line."""
     size = np.array([max(1, len(x) - SHINGLE + 1) for x in lines_])
     # A gap after every line keeps shingles inside it.
-    chars = np.frombuffer("".join(x + "\0" * (SHINGLE - 1) for x in lines_).encode("utf-32-le"), "<u4").astype(np.uint64)
-    h = np.zeros(len(chars), np.uint64)
+    chars = np.frombuffer("".join([x + "\0" * (SHINGLE - 1) for x in lines_]).encode("utf-32-le"), "<u4")
+    h = np.zeros(len(chars), np.uint32)
     for k in range(SHINGLE):
-        h = h * np.uint64(0x100000001B3) + np.concatenate([chars[k:], np.zeros(k, np.uint64)])
-    h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
-    h = (h >> np.uint64(32)).astype(np.uint32)
-    start = np.cumsum([0, *(len(x) + SHINGLE - 1 for x in lines_[:-1])])
-    real = np.repeat(start - np.concatenate([[0], np.cumsum(size)[:-1]]), size) + np.arange(size.sum())
-    return _min_keys(h[real], np.cumsum(size) - size, bands)
-
-
-def _min_keys(h: np.ndarray, at: np.ndarray, bands) -> np.ndarray:
-    """Keys of the texts whose shingles' 32-bit hashes begin at ``at``."""
-    out = np.empty((len(at), len(bands)), np.uint64)
-    for i, band in enumerate(bands):
-        key = np.full(len(at), band + 1, np.uint64)
-        for p in range(band * ROWS, band * ROWS + ROWS):
-            low = np.minimum.reduceat((h ^ _MIX[1, p]) * _MIX[0, p], at)
-            key = (key ^ low.astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
-            key ^= key >> np.uint64(32)
-        out[:, i] = key
-    return out.view(np.int64)
+        h *= np.uint32(0x01000193)
+        h[: len(chars) - k] += chars[k:]
+    for shift, factor in ((16, 0x85EBCA6B), (13, 0xC2B2AE35)):
+        h ^= h >> np.uint32(shift)
+        h *= np.uint32(factor)
+    h ^= h >> np.uint32(16)
+    start = np.cumsum([0, *[len(x) + SHINGLE - 1 for x in lines_[:-1]]])
+    real = np.repeat(start - np.cumsum(size) + size, size)
+    real += np.arange(len(real))
+    return h[real], size
 
 
 def word_shingles(text: str) -> np.ndarray:
     """Distinct 64-bit hashes, in order, of every run of ``WORDS`` words (lower case, as in ``simhash``)."""
     words = text.encode().lower().split()
-    grams = [b" ".join(words[i : i + WORDS]) for i in range(max(1, len(words) - WORDS + 1))]
-    return np.unique(np.array([xxhash.xxh64_intdigest(g) for g in grams], np.uint64))
+    own = np.array([*map(xxhash.xxh64_intdigest, words)] or [0], np.uint64)
+    n = max(1, len(own) - WORDS + 1)
+    h = np.full(n, len(own) if len(own) < WORDS else WORDS, np.uint64)
+    for k in range(min(WORDS, len(own))):
+        h = (h ^ own[k : k + n]) * np.uint64(0x9E3779B97F4A7C15)
+        h ^= h >> np.uint64(32)
+    return np.unique(h)
 
 
-def word_band_keys(texts_: list[str], bands) -> np.ndarray:
+def word_hashes(texts_: list[str]) -> tuple[np.ndarray, np.ndarray]:
     sets = [word_shingles(x) for x in texts_]
-    return _min_keys((np.concatenate(sets) >> np.uint64(32)).astype(np.uint32), np.cumsum([0, *map(len, sets[:-1])]), bands)
+    return (np.concatenate(sets) >> np.uint64(32)).astype(np.uint32), np.array([*map(len, sets)])
 
 
 def similar_hashes(a: np.ndarray, b: np.ndarray) -> bool:
-    """As ``similar``, of ``word_shingles``."""
-    small, large = sorted((len(a), len(b)))
-    if small * 5 < large * 4:
+    """As ``similar``, of sorted arrays without repeats."""
+    small, large = (a, b) if len(a) <= len(b) else (b, a)
+    if len(small) * 5 < len(large) * 4:
         return False
-    both = len(np.intersect1d(a, b, assume_unique=True))
+    both = int((large.take(np.searchsorted(large, small), mode="clip") == small).sum())
     return both * 5 >= (len(a) + len(b) - both) * 4
 
 
+def line_set(line: str) -> tuple[str, np.ndarray | None]:
+    """A line with its shingles as sorted whole numbers, 12 bits a character; none if a character needs more."""
+    c = np.frombuffer(line.encode("utf-32-le"), "<u4").astype(np.uint64)
+    if len(c) < SHINGLE or c.max() >= 1 << 12:
+        return line, None
+    n = len(c) - SHINGLE + 1
+    codes = c[:n].copy()
+    for k in range(1, SHINGLE):
+        codes |= c[k : k + n] << np.uint64(12 * k)
+    codes.sort()
+    return line, codes[np.concatenate([[True], codes[1:] != codes[:-1]])]
+
+
+def similar_sets(a: tuple, b: tuple) -> bool:
+    """As ``similar``, of ``line_set``."""
+    if a[1] is None or b[1] is None:
+        return similar(shingles(a[0]), shingles(b[0]))
+    return similar_hashes(a[1], b[1])
+
+
+def similar_line(own: tuple, line: str) -> bool:
+    """Whether ``line`` is similar to the line of ``own``; a line too short for that needs no set."""
+    if own[1] is not None and 5 * max(1, len(line) - SHINGLE + 1) < 4 * len(own[1]):
+        return False
+    return similar_sets(own, line_set(line))
+
+
 class Kind(NamedTuple):
-    """What a text is compared by: its set, its band keys, the check of two sets, texts hashed at once."""
+    """What a text is compared by: its set, hashes of many texts' sets, the check of two sets, that of a set and a text,
+    texts hashed at once.
+
+    A size code comes from the number of hashes. Characters' hashes repeat with their shingles, which sets don't, so
+    there the code can't bound the similarity and is left out."""
 
     sets: Callable
-    keys: Callable
+    hashes: Callable
     similar: Callable
+    similar_text: Callable
     rows: int
+    coded: bool
 
 
-LINES = Kind(shingles, band_keys, similar, 2000)
-DOCUMENTS = Kind(word_shingles, word_band_keys, similar_hashes, 200)
+LINES = Kind(line_set, character_hashes, similar_sets, similar_line, 400, False)
+DOCUMENTS = Kind(word_shingles, word_hashes, similar_hashes, lambda own, text: similar_hashes(own, word_shingles(text)), 100, True)
 
 
-def bucket_rows(distinct: DataFrame, bands, kind: Kind = LINES) -> DataFrame:
-    """(key, ln) of every line and band whose key another line has too: keys meet once, in order, and lone ones leave."""
-    def run(batches):
+def band_keys(texts_: list[str], kind: Kind, bands: int, rows: int, probes: np.ndarray) -> np.ndarray:
+    """A key per text and band: 56 bits of the bucket, 8 of the size."""
+    h, size = kind.hashes(texts_)
+    least = bin_minima(h, size, bands * rows, probes).astype(np.uint64)
+    key = np.repeat(np.arange(1, bands + 1, dtype=np.uint64)[None, :], len(texts_), axis=0)
+    for r in range(rows):
+        key = (key ^ least[:, r::rows]) * np.uint64(0x9E3779B97F4A7C15)
+        key ^= key >> np.uint64(32)
+    code = np.minimum(255, np.log(size) / CODE).astype(np.uint64) if kind.coded else np.zeros(len(size), np.uint64)
+    return (key & ~np.uint64(0xFF) | code[:, None]).view(np.int64)
+
+
+def bucket_pairs(distinct: DataFrame, kind: Kind = LINES) -> DataFrame:
+    """(bucket, a, b): bucket null for a pair to check; else a is a line of a large bucket and b is null."""
+    bands, width = plan_bands(distinct.count())
+    probes = _probes(bands * width)
+
+    def keys(batches):
         for batch in slices(batches, kind.rows):
             if batch.num_rows:
-                keys = kind.keys(batch.column("line").to_pylist(), bands)
-                ln = np.repeat(batch.column("ln").to_numpy(), len(bands))
-                yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(ln)], ["key", "ln"])
+                found = band_keys(batch.column("line").to_pylist(), kind, bands, width, probes)
+                yield pa.RecordBatch.from_arrays([pa.array(found.ravel()), pa.array(np.repeat(batch.column("ln").to_numpy(), bands))], ["key", "ln"])
+
+    def pairs(batches):
+        key, ln, open_ = np.zeros(0, np.int64), np.zeros(0, np.int64), None  # rows of a bucket that may go on; a large one's first row
+        for batch in (*batches, None):
+            if batch is not None:
+                key, ln = (np.concatenate([x, batch.column(c).to_numpy()]) for x, c in ((key, "key"), (ln, "ln")))
+            out = []
+            if open_ is not None:
+                n = int(np.searchsorted(key >> 8, open_[0] >> 8, side="right"))
+                out += _large(key[:n], ln[:n], open_)
+                open_ = open_ if n == len(key) and batch is not None else None
+                key, ln = key[n:], ln[n:]
+            if len(key):
+                starts = np.flatnonzero(np.concatenate([[True], key[1:] >> 8 != key[:-1] >> 8]))
+                sizes = np.diff(np.append(starts, len(key)))
+                last = len(sizes) - (batch is not None)
+                for k in np.unique(sizes[:last]).tolist():
+                    if k == 1:
+                        continue
+                    at = starts[:last][sizes[:last] == k]
+                    if k <= SMALL:
+                        i, j = np.triu_indices(k, 1)
+                        x, y = (at[:, None] + i).ravel(), (at[:, None] + j).ravel()
+                        fit = (key[y] & 255) - (key[x] & 255) <= CODES
+                        out.append((None, ln[x[fit]], ln[y[fit]]))
+                    else:
+                        for a in at.tolist():
+                            out += _large(key[a : a + k], ln[a : a + k], _first(key[a : a + k], ln[a : a + k]))
+                if batch is not None:
+                    at = starts[-1]
+                    if len(key) - at > SMALL:
+                        open_ = _first(key[at:], ln[at:])
+                        out += _large(key[at:], ln[at:], open_)
+                        at = len(key)
+                    key, ln = key[at:].copy(), ln[at:].copy()
+            for bucket, a, b in out:
+                if len(a):
+                    cols = [pa.nulls(len(a), pa.int64()) if x is None else pa.array(np.broadcast_to(x, len(a))) for x in (bucket, a, b)]
+                    yield pa.RecordBatch.from_arrays(cols, ["bucket", "a", "b"])
+
+    every = distinct.select("ln", "line").mapInArrow(keys, "key long, ln long")
+    dealt = every.repartition(partitions(distinct.sparkSession), F.shiftright("key", 8)).sortWithinPartitions("key")
+    return dealt.mapInArrow(pairs, "bucket long, a long, b long")
+
+
+def _first(key: np.ndarray, ln: np.ndarray) -> tuple:
+    """The row that a large bucket's others are paired with: of the least ln, so that buckets of one group agree on it."""
+    at = int(ln.argmin())
+    return key[at], ln[at]
+
+
+def _large(key: np.ndarray, ln: np.ndarray, first: tuple) -> list[tuple]:
+    """Rows of a large bucket: its members, and those that its first row may be similar to."""
+    near = (np.abs((key & 255) - (first[0] & 255)) <= CODES) & (ln != first[1])
+    return [(first[0] >> 8, ln, None), (None, ln[near], first[1])]
+
+
+def sift(distinct: DataFrame, ids: DataFrame) -> DataFrame:
+    """Rows of ``distinct`` (ln, line) whose ln may be among ``ids`` (ln), and all that are: a filter of ``SIEVE`` bits, at
+    most ``SIEVE`` / 64 rows whatever the data, keeps most other texts out of the shuffle that follows."""
+    at = F.expr(f"pmod(xxhash64(ln), {SIEVE}L)")
+    words = ids.select(at.alias("at")).groupBy(F.expr("at div 64").alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(at % 64 as int)))").alias("bits"))
+    held = distinct.select("ln", "line", at.alias("at")).join(F.broadcast(materialize(words, "sieve")), F.expr("at div 64 = word"))
+    return held.where("(shiftright(bits, cast(at % 64 as int)) & 1) = 1").select("ln", "line")
+
+
+def check_pairs(pairs: DataFrame, distinct: DataFrame, kind: Kind = LINES) -> DataFrame:
+    """The pairs (a, b) whose texts are similar. Texts are dealt out once, to the pairs' ends, and meet by pair, in order of b."""
+    one = materialize(pairs.distinct(), "pairs")
+    distinct = sift(distinct, one.selectExpr("a ln").union(one.select("b")))
+    ends = one.selectExpr("a", "b", "a ln", "0 side").union(one.selectExpr("a", "b", "b", "1"))
+    held = ends.join(distinct, "ln").drop("ln")
+    met = held.repartition(partitions(one.sparkSession), "a", "b").sortWithinPartitions("b", "a", "side").select("a", "b", "side", "line")
 
-    def shared(batches):
-        last, out = None, None  # the row before, and whether it has gone out
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            key, ln = batch.column("key").to_numpy(), batch.column("ln").to_numpy()
-            same = np.concatenate([[last is not None and key[0] == last[0]], key[1:] == key[:-1]])
-            keep = same | np.append(same[1:], False)
-            k, n = key[keep], ln[keep]
-            if same[0] and not out:
-                k, n = np.append(k, last[0]), np.append(n, last[1])
-            last, out = (key[-1], ln[-1]), bool(keep[-1])
-            yield pa.RecordBatch.from_arrays([pa.array(k), pa.array(n)], ["key", "ln"])
-
-    every = distinct.select("ln", "line").mapInArrow(run, "key long, ln long")
-    dealt = every.repartition(partitions(distinct.sparkSession), "key").sortWithinPartitions("key")
-    return dealt.mapInArrow(shared, "key long, ln long")
-
-
-def forest(ids: list[int], tree: list[int], sets: list, similar: Callable = similar) -> list[tuple[int, int]]:
+    def run(batches):
+        of, own, left = None, None, None
+        for batch in slices(batches, 500):
+            out = []
+            for a, b, side, line in zip(*(batch.column(c).to_pylist() for c in ("a", "b", "side", "line")), strict=True):
+                if side == 0:
+                    left = line
+                    continue
+                if b != of:
+                    of, own = b, kind.sets(line)
+                if kind.similar_text(own, left):
+                    out.append((a, b))
+            yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], pa.int64()) for k in (0, 1)], ["a", "b"])
+
+    return met.mapInArrow(run, "a long, b long")
+
+
+def forest(ids: list[int], tree: list[int], sets: list, similar: Callable) -> list[tuple[int, int]]:
     """Edges that connect whatever similar pairs connect, beyond the trees that are known to be connected.
 
     Lines of a tree compare with the lines outside it; a line found similar joins with its whole tree.
@@ -171,7 +336,7 @@ def forest(ids: list[int], tree: list[int], sets: list, similar: Callable = simi
     members: dict[int, list[int]] = {}
     for i, t in enumerate(tree):
         members.setdefault(t, []).append(i)
-    out, left = [], list(members.values())
+    out, left = [], sorted(members.values(), key=len)
     while len(left) > 1:
         front, rest = left[0], left[1:]
         while front and rest:
@@ -189,19 +354,25 @@ def forest(ids: list[int], tree: list[int], sets: list, similar: Callable = simi
     return out
 
 
-def open_buckets(buckets: DataFrame, distinct: DataFrame, trees: DataFrame | None, kind: Kind = LINES) -> DataFrame:
-    """Forest edges (a, b) of the buckets whose lines are not all connected yet."""
+def open_buckets(members: DataFrame, distinct: DataFrame, trees: DataFrame, kind: Kind = LINES) -> DataFrame:
+    """Forest edges (a, b) of the large buckets, rows (bucket, ln), whose lines are not all connected yet.
+
+    Lines of the bucket's largest tree need no more meetings among themselves: tiles hold the others, and each tile meets
+    every tile, so a line's copies follow the number of lines outside that tree.
+    """
     spark = distinct.sparkSession
-    if trees is not None:
-        buckets = buckets.join(trees.withColumnRenamed("node", "ln"), "ln", "left").select("key", "ln", F.coalesce("root", "ln").alias("tree"))
-    else:
-        buckets = buckets.withColumn("tree", F.col("ln"))
-    sizes = buckets.groupBy("key").agg(F.count("*").alias("n"), F.min("tree").alias("t0"), F.max("tree").alias("t1")).where("t0 <> t1")
-    tiled = buckets.join(sizes.select("key", F.ceil(F.col("n") / HOT).cast("int").alias("tiles")), "key")
-    own = tiled.withColumn("tile", F.expr("cast(pmod(xxhash64(tree), tiles) as int)"))
-    pairs = "case when tiles = 1 then array(0) else transform(sequence(0, tiles - 1), o -> least(o, tile) * tiles + greatest(o, tile)) end"
-    asked = materialize(own.select("key", "ln", "tree", F.explode(F.expr(pairs)).alias("pair")), "asked")
-    filled = asked.join(distinct.select("ln", "line"), "ln").repartition(partitions(spark), "key", "pair").sortWithinPartitions("key", "pair", "ln")
+    named = members.join(trees.withColumnRenamed("node", "ln"), "ln", "left").select("bucket", "ln", F.coalesce("root", "ln").alias("tree"))
+    per = named.groupBy("bucket", "tree").agg(F.count("*").alias("n"))
+    sizes = per.groupBy("bucket").agg(F.sum("n").alias("n"), F.max(F.struct("n", "tree")).alias("main"), F.count("*").alias("trees")).where("trees > 1")
+    sizes = sizes.selectExpr("bucket", "main.tree main", "cast(ceil(n / {0}) as int) tiles".format(HOT), "cast(ceil((n - main.n) / {0}) as int) loose".format(HOT))
+    own = named.join(sizes, "bucket").withColumn("at", F.expr("xxhash64(ln)"))
+    # A meeting is (loose tile, tile of all); loose lines sit in both parts of theirs.
+    spread = """case when tiles = 1 then array(0)
+        when tree = main then transform(sequence(0, loose - 1), o -> o * tiles + cast(pmod(at, tiles) as int))
+        else array_distinct(concat(transform(sequence(0, tiles - 1), o -> cast(pmod(at, loose) as int) * tiles + o),
+          transform(sequence(0, loose - 1), o -> o * tiles + cast(pmod(at, tiles) as int)))) end"""
+    asked = materialize(own.select("bucket", "ln", "tree", F.explode(F.expr(spread)).alias("pair")), "asked")
+    filled = asked.join(sift(distinct, asked.select("ln")), "ln").repartition(partitions(spark), "bucket", "pair").sortWithinPartitions("bucket", "pair", "ln")
 
     def run(batches):
         at, ids, tree, sets = None, [], [], []
@@ -211,11 +382,11 @@ def open_buckets(buckets: DataFrame, distinct: DataFrame, trees: DataFrame | Non
             return pa.RecordBatch.from_arrays([pa.array([x[k] for x in found], pa.int64()) for k in (0, 1)], ["a", "b"])
 
         for batch in batches:
-            for key, pair, ln, t, line in zip(*(batch.column(c).to_pylist() for c in ("key", "pair", "ln", "tree", "line")), strict=True):
-                if (key, pair) != at:
+            for bucket, pair, ln, t, line in zip(*(batch.column(c).to_pylist() for c in ("bucket", "pair", "ln", "tree", "line")), strict=True):
+                if (bucket, pair) != at:
                     if len(ids) > 1:
                         yield solve()
-                    at, ids, tree, sets = (key, pair), [], [], []
+                    at, ids, tree, sets = (bucket, pair), [], [], []
                 ids.append(ln)
                 tree.append(t)
                 sets.append(kind.sets(line))
@@ -225,29 +396,39 @@ def open_buckets(buckets: DataFrame, distinct: DataFrame, trees: DataFrame | Non
     return filled.mapInArrow(run, "a long, b long")
 
 
-def similar_lines(distinct: DataFrame, kind: Kind = LINES) -> DataFrame:
-    """(node, root) of the distinct lines (ln, line) that have a near-duplicate; root is the component's smallest ln."""
-    edges, trees = None, None
-    for bands in ROUNDS:
-        buckets = materialize(bucket_rows(distinct, bands, kind), "buckets")
-        tidy(distinct.sparkSession)
-        found = materialize(open_buckets(buckets, distinct, trees, kind), "found")
-        drop(buckets)
-        tidy(distinct.sparkSession)
-        edges = found if edges is None else edges.union(found)
-        trees = components(edges)
+def similar_lines(distinct: DataFrame, kind: Kind = LINES, more_pairs: DataFrame | None = None) -> DataFrame:
+    """(node, root) of the distinct lines (ln, line) that have a near-duplicate; root is the component's smallest ln.
+    ``more_pairs`` (a, b) are checked beside those of the bands."""
+    spark = distinct.sparkSession
+    met = materialize(bucket_pairs(distinct, kind), "met")
+    tidy(spark)
+    pairs = met.where("bucket is null").select("a", "b")
+    edges = materialize(check_pairs(pairs if more_pairs is None else pairs.union(more_pairs), distinct, kind), "links")
+    tidy(spark)
+    trees = components(edges)
+    members = met.where("bucket is not null").selectExpr("bucket", "a ln")
+    if not members.isEmpty():
+        more = materialize(open_buckets(members, distinct, trees, kind), "links")
+        if not more.isEmpty():
+            trees = components(edges.union(more))
+    drop(met)
+    tidy(spark)
     return trees
 
 
 def duplicate_spans(rows: DataFrame, unit="line", min_words=MIN_WORDS) -> DataFrame:
     """(row, spans): the units that an earlier ranked, equal or similar unit makes superfluous, in text order."""
-    grouped = lines(rows, unit, min_words).groupBy("digest").agg(F.min(F.struct("rank", "row", "unit")).alias("first"), F.first("line").alias("line"), F.count("*").alias("n"))
+    spark = rows.sparkSession
+    every = materialize(lines(rows, unit, min_words), "lines")
+    grouped = every.groupBy("digest").agg(F.min(F.struct("rank", "row", "unit")).alias("first"), F.first("line").alias("line"), F.count("*").alias("n"))
     distinct = materialize(grouped.withColumn("ln", F.monotonically_increasing_id()), "distinct")
+    placed = materialize(every.drop("line", "rank"), "placed")
+    drop(every)
+    tidy(spark)
     trees = similar_lines(distinct)
-    named = distinct.join(trees.withColumnRenamed("node", "ln"), "ln", "left").select("digest", "first", "n", F.coalesce("root", "ln").alias("tree"), F.col("root").isNotNull().alias("has"))
+    named = distinct.join(trees.withColumnRenamed("node", "ln"), "ln", "left").select("digest", "first", "n", F.coalesce("root", "ln").alias("tree"))
     best = named.groupBy("tree").agg(F.min("first").alias("best"), F.sum("n").alias("total")).where("total > 1")
     marks = named.join(best, "tree").select("digest", "best")
-    placed = lines(rows, unit, min_words).select("row", "unit", "start", "stop", "digest")
     again = placed.join(marks, "digest").where(~F.expr("row = best.row and unit = best.unit"))
     ids = rows.select(F.col("row").alias("r"), F.col("doc_id").alias("first_doc_id"))
     again = again.join(ids, F.expr("best.row = r"))

@@ -75,3 +75,53 @@ def test_few_words_and_unspaced_lines_count(spark):
     rows = [(1, "Share this\n" + long), (2, "share  THIS\n" + long[:-1] + "x")]
     df = spark.createDataFrame(rows, "doc_id long, text string")
     assert {(r.doc_id, s.unit) for r in fl.report(df).collect() for s in r.removed or ()} == {(2, 0), (2, 1)}
+
+
+def test_repeated_rows_and_null_ids_count(spark):
+    line = "the same line of several words in every row"
+    rows = [(None, line), (4, line), (4, line), (2, line + "\nanother line that differs from all of the others"), (9, None), (9, "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [(r.doc_id, r.n_removed) for r in fl.report(df).collect()]
+    assert sorted(got, key=str) == sorted([(None, 0), (4, 1), (4, 1), (2, 1), (9, 0), (9, 0)], key=str)
+
+
+def test_short_lines_against_brute_force(spark):
+    rng = np.random.default_rng(8)
+    word = lambda: "".join(rng.choice(list("abc"), int(rng.integers(1, 5))))
+    rows = [(i, "\n".join(" ".join(word() for _ in range(int(rng.integers(1, 4)))) for _ in range(4))) for i in range(60)]
+    rows += [(90, "é" * 9), (91, "é" * 9 + "e"), (92, "漢" * 30), (93, "漢" * 31), (94, "aé" * 12), (95, "aé" * 13)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    _, gone = brute(rows)
+    got = {(r.doc_id, s.unit) for r in fl.report(df).collect() for s in r.removed or ()}
+    want = {(rows[i][0], k) for i, k in gone}
+    assert got <= want and len(got) >= 0.99 * len(want)
+
+
+def test_whole_numbers_tell_what_sets_tell():
+    rng = np.random.default_rng(2)
+    line = lambda: "".join(rng.choice(list("ab cdé"), int(rng.integers(1, 40))))
+    for _ in range(300):
+        a = line()
+        b = a[: int(rng.integers(0, len(a) + 1))] + line()[:3]
+        for x, y in ((a, b), (a, b + "漢")):
+            want = fl.similar(fl.shingles(x), fl.shingles(y))
+            assert fl.similar_sets(fl.line_set(x), fl.line_set(y)) == want and fl.similar_line(fl.line_set(x), y) == want
+
+
+def test_common_ends_decide_as_sets_do():
+    rng = np.random.default_rng(4)
+    seen = set()
+    for _ in range(600):
+        base = "".join(rng.choice(list("abcd "), int(rng.integers(5, 90))))
+        at, n = int(rng.integers(0, len(base))), int(rng.integers(0, 9))
+        other = base[:at] + "".join(rng.choice(list("abcdxyz"), int(rng.integers(0, 9)))) + base[at + n :]
+        want = fl.similar(fl.shingles(base), fl.shingles(other))
+        seen.add(want)
+        assert fl.similar_line(fl.line_set(base), other) == want == fl.similar_line(fl.line_set(other), base)
+    assert seen == {True, False}
+
+
+def test_bands_reach_the_recall_they_plan():
+    for n in (1000, 10**6, 10**9, 10**12):
+        bands, rows = fl.plan_bands(n)
+        assert (1 - 0.8**rows) ** bands <= fl.MISS and bands * n * fl.BACKGROUND**rows <= fl.CHANCE
