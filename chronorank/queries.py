@@ -715,7 +715,7 @@ def _(spark, sf):
     return out
 
 
-query("x11_ranked")(lambda spark, sf: _counts(wl.run_x11(spark, sf, logs=("mail", "questions")), "iterations"))
+query("x11_ranked")(lambda spark, sf: _counts(wl.run_x11(spark, sf, logs=("questions",)), "iterations"))
 
 
 # ---------------------------------------------------------------- downstream
