@@ -19,9 +19,10 @@ from chronorank.sources.relations import DAY, HOUR, RELATIONS
 from chronorank.sources.tables import pin
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
-TOL = {"tol": 1e-6, "max_iter": 100}
+#: Dangling mass is kept: Eq 4 scales a start to a total of one, which ranks that leak mass are far from.
+TOL = {"tol": 1e-6, "max_iter": 100, "dangling": "uniform"}
 #: 33 windows a log, to its end: relation, window, slide, dangling rule.
-MODELS = (("burst", 4 * DAY, 19 * HOUR + HOUR // 2, "drop"), ("growth", 10 * DAY, 15 * HOUR, "drop"), ("review", 98 * DAY, 75 * DAY, "uniform"))
+MODELS = (("burst", 4 * DAY, 19 * HOUR + HOUR // 2, "uniform"), ("growth", 10 * DAY, 15 * HOUR, "uniform"), ("review", 98 * DAY, 75 * DAY, "uniform"))
 LAST = 32
 
 
@@ -62,9 +63,9 @@ def main() -> None:
         timed(f"retrospective_{rel}", lambda e=e, g=g, k=k: rank_windows(e, g, suggest_config(e, g, 8), **k))
     # The models on the relational kernel, where every step is a job: four windows.
     e, g = logs["burst"], WindowGrid(0, 4 * DAY, 8 * DAY, 3)
-    timed("offline_relational", lambda: offline_rank(e, g, tol=1e-3))
-    timed("streaming_relational", lambda: streaming_rank(e, g, tol=1e-3))
-    timed("nested_relational", lambda: rank_windows(e, g, RunConfig(level="nested", blocks=2, lanes=2), tol=1e-3))
+    timed("offline_relational", lambda: offline_rank(e, g, tol=1e-3, dangling="uniform"))
+    timed("streaming_relational", lambda: streaming_rank(e, g, tol=1e-3, dangling="uniform"))
+    timed("nested_relational", lambda: rank_windows(e, g, RunConfig(level="nested", blocks=2, lanes=2), tol=1e-3, dangling="uniform"))
     # 267 windows: partitioner, lanes, start, advice.
     e, g = logs["growth"], WindowGrid(0, 10 * DAY, 108 * 60_000_000, 266)
     runs, seen = pin(activity_runs(e, g)), histogram(e, g)

@@ -71,13 +71,14 @@ def run_x1(spark: SparkSession, sf_dir: str, relations=("handover", "growth", "b
 
 
 #: Kinds of log of the three-model comparison: relation, window lengths and slides, dangling rule, direction. Long spans
-#: slide by more than the published day, since both baselines pay a job per window.
+#: slide by more than the published day, since both baselines pay a job per window. Dangling mass is kept where there is
+#: any: Eq 4 scales a start to a total of one, which ranks that leak mass are far from.
 X2 = {
-    "mail": ("burst", ((2 * DAY, 2 * DAY), (4 * DAY, 2 * DAY)), "drop", True),
-    "videos": ("succession", ((360 * DAY, 180 * DAY),), "drop", True),
+    "mail": ("burst", ((2 * DAY, 2 * DAY), (4 * DAY, 2 * DAY)), "uniform", True),
+    "videos": ("succession", ((360 * DAY, 180 * DAY),), "uniform", True),
     "ratings": ("review", ((360 * DAY, 180 * DAY),), "uniform", True),
     "ratings_both_ways": ("review", ((360 * DAY, 180 * DAY),), "drop", False),
-    "talk": ("growth", ((10 * DAY, 2 * DAY), (15 * DAY, 4 * DAY)), "drop", True),
+    "talk": ("growth", ((10 * DAY, 2 * DAY), (15 * DAY, 4 * DAY)), "uniform", True),
 }
 
 
@@ -123,7 +124,7 @@ X3 = (
 )
 
 
-def run_x3(spark, sf_dir, cases=X3, tols=(1e-3, 1e-6), dangling="drop", timed=True) -> DataFrame:
+def run_x3(spark, sf_dir, cases=X3, tols=(1e-3, 1e-6), dangling="uniform", timed=True) -> DataFrame:
     """Warm against full start over window length and tolerance; one chain of windows."""
     rows, logs = [], {}
     for rel, delta, slide in cases:

@@ -36,8 +36,8 @@ def test_few_windows_starve_window_level(spark, sf):
     assert x["x6", "window", "slack"] < 1 and x["x6", "window", "pieces"] <= 7
 
 
-def test_models_agree_and_the_retrospective_needs_no_more_steps(spark, sf):
-    x = table(wl.run_x2(spark, sf, ("mail",)))
+def test_models_agree_and_warm_chains_need_no_more_steps(spark, sf):
+    x = table(wl.run_x2(spark, sf, ("talk",)))
     for run in {k[0] for k in x}:
         assert all(x[run, m, "max_diff"] == 1 for m in ("streaming", "untuned", "advised"))
         assert x[run, "untuned", "iterations"] <= x[run, "offline", "iterations"]
