@@ -231,3 +231,25 @@ def test_cogrouped_start(spark):
     old = spark.createDataFrame([(0, 1, 0.5), (0, 2, 0.5)], "block int, v long, rank double")
     got = udfs.rank_with_previous(blocks, old, tol=1e-9).collect()
     assert {r.v: r["rank"] for r in got} == {1: 0.5, 2: 0.5} and {r.iterations for r in got} == {1}
+
+
+def test_packed_blocks_count_a_vertex_once_over_batches(spark):
+    """A vertex whose pairs fill several Arrow batches has one row, and its further pairs come before the next rows."""
+    log = inline_events(spark, [(v, u, t) for v in range(3) for u in range(10, 17) for t in range(v + 1)])
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, "3")
+    try:
+        blocks = tp.packed_blocks(tp.build_temporal_adjacency(log).coalesce(1)).collect()
+    finally:
+        spark.conf.set(name, before)
+    heads = [b.rows[i] for b in blocks for i in range(0, len(b.rows), 2)]
+    assert sorted(heads) == [0, 1, 2] and len(blocks) > 3
+    read = []
+    for b in blocks:
+        owners = dict(zip(b.rows[1::2], b.rows[::2], strict=True))
+        v = b.first_src
+        for i, (u, t) in enumerate(zip(b.col, b.time, strict=True)):
+            v = owners.get(i, v)
+            read.append((v, u, t))
+    assert sorted(read) == sorted((r.src, r.dst, r.ts) for r in log.collect())
