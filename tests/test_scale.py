@@ -225,3 +225,24 @@ def test_run_metrics(spark, sf):
     handover(spark, sf).groupBy("src").count().collect()
     m = ms.run_metrics(spark)
     assert m["tasks"] > 0 and m["shuffle_written"] > 0 and ms.parallel_slack(WindowGrid(0, 1, 1, 5), 48) == 0.125
+
+
+@pytest.mark.parametrize("lanes", [1, 4])
+def test_a_step_walks_only_edges_that_are_alive(monkeypatch, lanes):
+    """Edges and vertices of the piece's other windows cost a window nothing but the choice of its own."""
+    from chronorank.operators import kernel_block as kb
+
+    rng = np.random.default_rng(5)
+    src, dst, lo = rng.integers(0, 4000, 3000), rng.integers(0, 4000, 3000), rng.integers(0, 40, 3000)
+    walked, plain = [], kb._Edges.spread
+
+    def noting(self, sends, mask, at):
+        walked.append((len(self.d), len(self.vs), int(mask.any(axis=1).sum())))
+        return plain(self, sends, mask, at)
+
+    monkeypatch.setattr(kb._Edges, "spread", noting)
+    got = rank_block(src, dst, lo, lo, range(40), lanes=lanes, tol=1e-9)
+    assert walked and all(edges == alive and vertices <= 2 * alive for edges, vertices, alive in walked)
+    for w, v, r, _ in got:
+        vs, want = exact_ranks(src[lo == w].tolist(), dst[lo == w].tolist())
+        assert v.tolist() == vs and np.allclose(r, want, atol=1e-7)
