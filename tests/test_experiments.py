@@ -68,3 +68,17 @@ def test_every_published_setting_has_a_grid():
 def test_affected_set_work_is_counted(spark, sf):
     rows = wl.frontier_work(spark, sf, rel="topic", delta=10 * DAY, slide=10 * DAY).collect()
     assert [r.win for r in rows] == list(range(len(rows))) and all(r.full_steps <= r.plain_steps + 1 for r in rows[1:])
+
+
+def test_schedule_and_explicit_windows_follow_the_log(spark, sf):
+    """Both queries read lineitem: windows and counts are those of its rows, and Spark scans it."""
+    from chronorank import queries as q
+    from chronorank.sources.relations import succession
+
+    log = [(r.src, r.dst, r.ts) for r in succession(spark, sf).collect()]
+    lanes, explicit = q.Q["lane_schedule"](spark, sf), q.Q["example_windows"](spark, sf)
+    assert all("lineitem.parquet" in "".join(x.inputFiles()) for x in (lanes, explicit))
+    want = {w: sum(a <= t <= b for _, _, t in log) for w in range(80) for a, b in [q.E80.bounds(w)]}
+    assert {(r.batch, r.lane, r.win, r.events) for r in lanes.collect()} == {(w % 10, w // 10, w, n) for w, n in want.items() if n}
+    edges = [{(s, d) for s, d, t in log if a <= t <= b} for a, b in q.EXPLICIT]
+    assert {(r.win, r.edges, r.vertices) for r in explicit.collect()} == {(i, len(e), len({v for p in e for v in p})) for i, e in enumerate(edges)}
