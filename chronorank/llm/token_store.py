@@ -14,10 +14,8 @@ doc_id are kept, ordered by their ids' hash; null doc_ids come first; an empty t
 
 from __future__ import annotations
 
-import re
 import zlib
 from collections.abc import Iterator
-from itertools import compress
 
 import numpy as np
 import pyarrow as pa
@@ -31,14 +29,14 @@ from chronorank.llm.store import checked_rows, drop, materialize, new_path, part
 BLOCK = 1 << 16
 STRIDE = 64
 MAX_LENGTH = 18
-#: Words that a worker remembers, some 200 bytes each.
-MEMO_WORDS = 1_000_000
+#: Words that a worker remembers, some 40 bytes each, and flags that tell which ones an earlier batch had.
+MEMO_WORDS, SEEN = 200_000, 1 << 22
 #: Bytes of text whose words are coded together.
 BATCH_BYTES = 1 << 22
 
 _ENCODERS: dict = {}
-#: Words that can't hold the mark, nor the spelling of a special token.
-PLAIN = re.compile("(?!.*<\\|)[!-~À-ÖØ-öø-ÿ]+")
+#: Words that can't hold the mark, nor, without SPECIAL, the spelling of a special token.
+PLAIN, SPECIAL = "^[!-~À-ÖØ-öø-ÿ]+$", "<|"
 #: A control character between words of one call; words of a call.
 MARK, CALL_WORDS = "\x01", 20_000
 
@@ -51,7 +49,8 @@ class Encoder:
 
         self.library = Tokenizer.from_file(path)
         self.kind = "<u2" if self.library.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "<u4"
-        self.words: dict[str, bytes] = {"": b""}
+        self.words, self.ids = pa.array([""], pa.string()), pa.array([b""], pa.large_binary())
+        self.seen = np.zeros(SEEN, bool)
         alone = self.library.encode(MARK, add_special_tokens=False).ids
         between = self.library.encode(f"a {MARK} b", add_special_tokens=False).ids
         apart = [*self.library.encode("a", add_special_tokens=False).ids, *alone, *self.library.encode("b", add_special_tokens=False).ids]
@@ -60,48 +59,49 @@ class Encoder:
     def whole(self, docs: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.kind).tobytes() for e in self.library.encode_batch_fast(docs, add_special_tokens=False)]
 
-    def plain_words(self, words: list[str]) -> list[bytes]:
+    def plain_words(self, words: pa.Array) -> pa.Array:
         """Ids of words of plain pieces, from one call of the library: a mark between them, which is a single id that no such
         word has, shows where each ends."""
-        if not words:
-            return []
-        ids = np.array(self.library.encode_batch_fast([f" {MARK} ".join(words)], add_special_tokens=False)[0].ids, self.kind)
+        joined = f" {MARK} ".join(words.to_pylist())
+        ids = np.array(self.library.encode_batch_fast([joined], add_special_tokens=False)[0].ids, self.kind)
         cut = np.flatnonzero(ids == self.mark)
-        step, raw = np.dtype(self.kind).itemsize, ids.tobytes()
-        ends = [*(cut * step).tolist(), len(raw)]
-        return [raw[x:y] for x, y in zip([0, *((cut + 1) * step).tolist()], ends, strict=True)]
-
-    def words_ids(self, words: list[str]) -> list[bytes]:
-        """Ids of different words. Words met early, the frequent ones, stay in a memo of bounded size."""
-        out = list(map(self.words.get, words))
-        new = [w for w, v in zip(words, out, strict=True) if v is None]
-        fits = [self.mark is not None and PLAIN.fullmatch(w) is not None for w in new]
-        plain, rest = list(compress(new, fits)), [w for w, f in zip(new, fits, strict=True) if not f]
-        got: dict[str, bytes] = {}
-        for at in range(0, len(plain), CALL_WORDS):
-            part = plain[at : at + CALL_WORDS]
-            got.update(zip(part, self.plain_words(part), strict=True))
-        got.update(zip(rest, self.whole(rest), strict=True))
+        own = np.delete(ids, cut)
+        ends = np.concatenate([[0], cut - np.arange(len(cut)), [len(own)]]) * ids.itemsize
+        return pa.Array.from_buffers(pa.large_binary(), len(words), [None, pa.py_buffer(ends.astype(np.int64)), pa.py_buffer(own)])
+
+    def new_ids(self, words: pa.Array) -> pa.Array:
+        """Ids of different words."""
+        fits = pc.and_(pc.match_substring_regex(words, PLAIN), pc.invert(pc.match_substring(words, SPECIAL)))
+        fits = pc.and_(fits, pa.scalar(self.mark is not None))
+        plain, rest = words.filter(fits), words.filter(pc.invert(fits))
+        parts = [self.plain_words(plain.slice(at, CALL_WORDS)) for at in range(0, len(plain), CALL_WORDS)]
+        got = pa.concat_arrays([*parts, pa.array(self.whole(rest.to_pylist()), pa.large_binary())])
+        fits = fits.to_numpy(zero_copy_only=False)
+        return got.take(pa.array(np.where(fits, np.cumsum(fits) - 1, len(plain) + np.cumsum(~fits) - 1)))
+
+    def remember(self, words: pa.Array, ids: pa.Array) -> None:
+        """Keep words that an earlier batch had too, in a memo of bounded size; those of one batch alone, most of a text's
+        different words, would only fill it."""
+        at = np.fromiter(map(hash, words.to_pylist()), np.int64, len(words)) % SEEN
+        again = pa.array(self.seen[at])
+        self.seen[at] = True
         if len(self.words) < MEMO_WORDS:
-            self.words.update(got)
-        return [got[w] if v is None else v for w, v in zip(words, out, strict=True)]
+            self.words, self.ids = (pa.concat_arrays([x, y.filter(again)]) for x, y in ((self.words, words), (self.ids, ids)))
 
     def by_word(self, docs: list[bytes]) -> list[bytes]:
         """For tokenizers that drop white space before they look at pieces: the ids of a text are then those of its
         space-separated words in a row. Each different word is coded once; its ids are dealt out to its places."""
         split = pc.ascii_split_whitespace(pc.ascii_trim_whitespace(pa.array(docs, pa.binary()).cast(pa.string())))
-        coded = split.flatten().dictionary_encode()
-        own = self.words_ids(coded.dictionary.to_pylist())
-        ids = np.frombuffer(b"".join(own), self.kind)
-        size = np.fromiter(map(len, own), np.int64, len(own)) // np.dtype(self.kind).itemsize
-        word = coded.indices.to_numpy()
-        n = size[word]
-        ends = np.cumsum(n)
-        at = np.repeat((np.cumsum(size) - size)[word] - ends + n, n)
-        at += np.arange(len(at))
-        out = ids[at]
-        cuts = np.concatenate([[0], ends])[split.offsets.to_numpy()].tolist()
-        return [out[a:b].tobytes() for a, b in zip(cuts, cuts[1:], strict=False)]
+        known = len(self.words)
+        coded = pa.concat_arrays([self.words, split.flatten()]).dictionary_encode()
+        new = coded.dictionary.slice(known)
+        ids = self.new_ids(new)
+        dealt = pa.concat_arrays([self.ids, ids]).take(coded.indices.slice(known))
+        self.remember(new, ids)
+        _, offsets, data = dealt.buffers()
+        ends = np.frombuffer(offsets, np.int64)[dealt.offset :][split.offsets.to_numpy()].tolist()
+        out = memoryview(data or b"")
+        return [bytes(out[a:b]) for a, b in zip(ends, ends[1:], strict=False)]
 
 
 def by_bytes(docs: list[bytes], most: int):

@@ -102,3 +102,12 @@ def test_plain_words_equal_the_library():
         assert np.frombuffer(got, coder.kind).tolist() == tok.encode(text, add_special_tokens=False).ids
 
     check()
+
+
+def test_words_of_one_batch_leave_the_memo_small():
+    coder = ts.Encoder(PATH)
+    tok = Tokenizer.from_file(PATH)
+    for k in range(3):
+        text = "common words here " + " ".join(f"w{k}x{i}" for i in range(2000))
+        assert np.frombuffer(coder.by_word([text.encode()])[0], coder.kind).tolist() == tok.encode(text, add_special_tokens=False).ids
+    assert {"common", "words", "here"} <= set(map(str, coder.words)) and len(coder.words) < 100
