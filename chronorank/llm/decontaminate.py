@@ -69,7 +69,8 @@ class Phrases:
         size = rows.agg(F.coalesce(F.sum(F.octet_length("t")), F.lit(0))).first()[0]
         if size > 6 * MAX_ITEM_WORDS:
             raise ValueError(f"benchmark of {size} bytes; split it and join the results")
-        return cls([(r.i, r.t.encode()) for r in checked_rows(rows.orderBy("i"), MAX_ITEM_WORDS, "benchmark items")], window)
+        items = sorted(checked_rows(rows, MAX_ITEM_WORDS, "benchmark items"), key=lambda r: (r.i is not None, r.i))
+        return cls([(r.i, r.t.encode()) for r in items], window)
 
 
 _INDEX = "doc_id array<{kind}>, first array<int>, n_words array<int>, term array<string>, n array<int>, steps binary"

@@ -101,8 +101,8 @@ def mix(docs: DataFrame, weights=(5.0, 2.0, 1.0), share=1.5, cap=2.0, *, id_col=
     kept = [F.col(f"`{c}`").alias(f"_k{i}") for i, c in enumerate(keep)]
     sized = materialize(docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), word_count(text).alias("size"), *kept), "sized")
     cells = materialize(sized.groupBy("source", "size").agg(F.count("*").alias("n")), "cells")
-    per = cells.groupBy("source").agg(F.sum(F.expr("n * size")).alias("total"), F.sum(F.expr("n * cast(size as double) * size")).alias("square")).orderBy(F.col("source").asc_nulls_last())
-    sources = checked_rows(per, max_sources, "sources")
+    per = cells.groupBy("source").agg(F.sum(F.expr("n * size")).alias("total"), F.sum(F.expr("n * cast(size as double) * size")).alias("square"))
+    sources = sorted(checked_rows(per, max_sources, "sources"), key=lambda r: (r.source is None, r.source))
     goal = dict(enumerate(targets([r.total for r in sources], [weights[i % len(weights)] for i in range(len(sources))], share, cap)))
     size_of = {i: r.total for i, r in enumerate(sources)}
     scale = {i: float(r.square) / r.total if r.total else 1.0 for i, r in enumerate(sources)}

@@ -306,9 +306,10 @@ def write_store(docs: DataFrame, out: str, path: str, end_id: int, *, id_col="do
     ordered = tokens.withColumn("tie", F.xxhash64("ids")).repartitionByRange(n, "doc_id", "tie").sortWithinPartitions("doc_id", "tie")
     ordered.select("doc_id", "ids", "n_tokens").mapInArrow(run, spec).write.parquet(f"{out}/blocks")
     drop(tokens)
-    sizes = spark.read.parquet(f"{out}/blocks").groupBy("shard").agg(F.sum("n_tokens").alias("n")).orderBy("shard")
+    sizes = spark.read.parquet(f"{out}/blocks").groupBy("shard").agg(F.sum("n_tokens").alias("n"))
     sums, total = [], 0
-    for r in checked_rows(sizes, 10_000_000, "shards"):
+    # Sorted here: of an ordered table with a limit, every task sets up an array of twice the limit.
+    for r in sorted(checked_rows(sizes, 10_000_000, "shards"), key=lambda r: r.shard):
         sums.append((r.shard, total))
         total += r.n
     spark.createDataFrame(sums, "shard int, offset long").coalesce(1).write.parquet(f"{out}/shards")

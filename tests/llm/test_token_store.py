@@ -111,3 +111,24 @@ def test_words_of_one_batch_leave_the_memo_small():
         text = "common words here " + " ".join(f"w{k}x{i}" for i in range(2000))
         assert np.frombuffer(coder.by_word([text.encode()])[0], coder.kind).tolist() == tok.encode(text, add_special_tokens=False).ids
     assert {"common", "words", "here"} <= set(map(str, coder.words)) and len(coder.words) < 100
+
+
+def test_no_task_sets_up_room_for_the_bound(spark, monkeypatch):
+    """Of an ordered table with a limit, every task would hold an array of twice the limit, whatever the table's size."""
+    from chronorank.llm import decontaminate, mixing, store
+
+    plans = []
+
+    def watched(df, bound, what):
+        plans.append((what, df.limit(bound + 1)._jdf.queryExecution().executedPlan().toString()))
+        return store.checked_rows(df, bound, what)
+
+    for module in (ts, mixing, decontaminate):
+        monkeypatch.setattr(module, "checked_rows", watched)
+    rows = [(i, f"{i} words of text number {i}", "ba"[i % 2]) for i in range(5)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    assert sorted(map(tuple, ts.roundtrip(df, PATH, 2).collect())) == brute([r[:2] for r in rows])
+    assert mixing.mix(df).count() == 5
+    decontaminate.Phrases.load(df.withColumnRenamed("doc_id", "item_id"), 10)
+    assert {"shards", "sources", "benchmark items"} <= {what for what, _ in plans}
+    assert [what for what, plan in plans if "TakeOrdered" in plan] == []
