@@ -14,7 +14,9 @@ doc_id are kept, ordered by their ids' hash; null doc_ids come first; an empty t
 
 from __future__ import annotations
 
+import re
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,15 +34,27 @@ MAX_LENGTH = 18
 #: Words that a worker remembers, some 40 bytes each, and flags that tell which ones an earlier batch had.
 MEMO_WORDS, SEEN = 200_000, 1 << 22
 #: Bytes of text whose words are coded together.
-BATCH_BYTES = 1 << 22
+BATCH_BYTES = 1 << 23
 
 _ENCODERS: dict = {}
 #: Words that can't hold the mark, nor, without SPECIAL, the spelling of a special token.
 PLAIN, SPECIAL = "^[!-~À-ÖØ-öø-ÿ]+$", "<|"
+#: Letters, and the runs of punctuation that may follow them: such a word is one piece, or two.
+LETTERS, STOPS = "A-Za-zÀ-ÖØ-öø-ÿ", ".,;:!?"
 #: A control character between words of one call; words of a call.
 MARK, CALL_WORDS = "\x01", 20_000
 
 
+def dealt(ids: np.ndarray, ends: np.ndarray) -> pa.Array:
+    """Bytes of the ids between each two of ``ends``."""
+    return pa.Array.from_buffers(pa.large_binary(), len(ends) - 1, [None, pa.py_buffer((ends * ids.itemsize).astype(np.int64)), pa.py_buffer(ids)])
+
+
+def strings(words: pa.Array) -> list[str]:
+    """As ``to_pylist``, in a fraction of its time."""
+    return words.to_numpy(zero_copy_only=False).tolist()
+
+
 class Encoder:
     """The library's ids of texts, as little-endian unsigned integers of ``width`` bytes."""
 
@@ -55,6 +69,41 @@ class Encoder:
         between = self.library.encode(f"a {MARK} b", add_special_tokens=False).ids
         apart = [*self.library.encode("a", add_special_tokens=False).ids, *alone, *self.library.encode("b", add_special_tokens=False).ids]
         self.mark = alone[0] if len(alone) == 1 and between == apart else None
+        self.spelling = self.spelled()
+
+    def spelled(self) -> dict | None:
+        """How the library spells each of ``LETTERS`` for its model; none unless it leaves words of them in one piece, and cuts
+        ``STOPS`` off."""
+        library, letters = self.library, "".join(c for c in map(chr, range(65, 256)) if re.match(f"[{LETTERS}]", c))
+        if not (library.normalizer and library.pre_tokenizer):
+            return None
+        pieces = {w: library.pre_tokenizer.pre_tokenize_str(library.normalizer.normalize_str(w)) for w in (*letters, letters, letters[::-1])}
+        out = {ord(c): pieces[c][0][0] if pieces[c] else "" for c in letters}
+        if any(len(x) != 1 or x[0][0] != w.translate(out) for w, x in pieces.items()):
+            return None
+        probes = ["a", "Zebra", "ßÉÿþ", "xqZjv" * 9, letters]
+        for w in probes:
+            head = self.model_ids(w.translate(out))
+            for stop in ("", *STOPS, STOPS, STOPS[::-1], "..."):
+                if library.encode(w + stop, add_special_tokens=False).ids != head + library.encode(stop, add_special_tokens=False).ids:
+                    return None
+        return out
+
+    def model_ids(self, piece: str) -> list[int]:
+        return [t.id for t in self.library.model.tokenize(piece)]
+
+    def lettered_words(self, words: pa.Array) -> pa.Array:
+        """Ids of words of letters and then stops. The library's model codes each different spelling once; stops are few."""
+        heads = pc.utf8_rtrim(words, STOPS)
+        stops = pc.utf8_ltrim(words, "".join(map(chr, self.spelling))).dictionary_encode()
+        spelled = pa.array(" ".join(strings(heads)).translate(self.spelling).split(" "), pa.string()).dictionary_encode()
+        ids, ends, tokenize = array("I"), [0], self.library.model.tokenize
+        for piece in strings(spelled.dictionary):
+            ids.extend([t.id for t in tokenize(piece)])
+            ends.append(len(ids))
+        coded = dealt(np.frombuffer(ids, np.uint32).astype(self.kind), np.array(ends))
+        after = pa.array(self.whole(stops.dictionary.to_pylist()), pa.large_binary())
+        return pc.binary_join_element_wise(coded.take(spelled.indices), after.take(stops.indices), pa.scalar(b"", pa.large_binary()))
 
     def whole(self, docs: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.kind).tobytes() for e in self.library.encode_batch_fast(docs, add_special_tokens=False)]
@@ -62,31 +111,36 @@ class Encoder:
     def plain_words(self, words: pa.Array) -> pa.Array:
         """Ids of words of plain pieces, from one call of the library: a mark between them, which is a single id that no such
         word has, shows where each ends."""
-        joined = f" {MARK} ".join(words.to_pylist())
+        joined = f" {MARK} ".join(strings(words))
         ids = np.array(self.library.encode_batch_fast([joined], add_special_tokens=False)[0].ids, self.kind)
         cut = np.flatnonzero(ids == self.mark)
-        own = np.delete(ids, cut)
-        ends = np.concatenate([[0], cut - np.arange(len(cut)), [len(own)]]) * ids.itemsize
-        return pa.Array.from_buffers(pa.large_binary(), len(words), [None, pa.py_buffer(ends.astype(np.int64)), pa.py_buffer(own)])
+        return dealt(np.delete(ids, cut), np.concatenate([[0], cut - np.arange(len(cut)), [len(ids) - len(cut)]]))
 
     def new_ids(self, words: pa.Array) -> pa.Array:
         """Ids of different words."""
-        fits = pc.and_(pc.match_substring_regex(words, PLAIN), pc.invert(pc.match_substring(words, SPECIAL)))
-        fits = pc.and_(fits, pa.scalar(self.mark is not None))
-        plain, rest = words.filter(fits), words.filter(pc.invert(fits))
-        parts = [self.plain_words(plain.slice(at, CALL_WORDS)) for at in range(0, len(plain), CALL_WORDS)]
-        got = pa.concat_arrays([*parts, pa.array(self.whole(rest.to_pylist()), pa.large_binary())])
-        fits = fits.to_numpy(zero_copy_only=False)
-        return got.take(pa.array(np.where(fits, np.cumsum(fits) - 1, len(plain) + np.cumsum(~fits) - 1)))
+        lettered = pc.and_(pc.match_substring_regex(words, f"^[{LETTERS}]+[{STOPS}]*$"), pa.scalar(bool(self.spelling)))
+        plain = pc.and_(pc.match_substring_regex(words, PLAIN), pc.invert(pc.match_substring(words, SPECIAL)))
+        plain = pc.and_not(pc.and_(plain, pa.scalar(self.mark is not None)), lettered)
+        rest = pc.invert(pc.or_(lettered, plain))
+        marked = words.filter(plain)
+        own = words.filter(lettered)
+        parts = [self.lettered_words(own)] if len(own) else []
+        parts += [self.plain_words(marked.slice(at, CALL_WORDS)) for at in range(0, len(marked), CALL_WORDS)]
+        got = pa.concat_arrays([*parts, pa.array(self.whole(words.filter(rest).to_pylist()), pa.large_binary())])
+        order = np.concatenate([np.flatnonzero(x.to_numpy(zero_copy_only=False)) for x in (lettered, plain, rest)])
+        back = np.empty(len(order), np.int64)
+        back[order] = np.arange(len(order))
+        return got.take(pa.array(back))
 
     def remember(self, words: pa.Array, ids: pa.Array) -> None:
         """Keep words that an earlier batch had too, in a memo of bounded size; those of one batch alone, most of a text's
         different words, would only fill it."""
-        at = np.fromiter(map(hash, words.to_pylist()), np.int64, len(words)) % SEEN
+        if len(self.words) >= MEMO_WORDS:
+            return
+        at = np.fromiter(map(hash, strings(words)), np.int64, len(words)) % SEEN
         again = pa.array(self.seen[at])
         self.seen[at] = True
-        if len(self.words) < MEMO_WORDS:
-            self.words, self.ids = (pa.concat_arrays([x, y.filter(again)]) for x, y in ((self.words, words), (self.ids, ids)))
+        self.words, self.ids = (pa.concat_arrays([x, y.filter(again)]) for x, y in ((self.words, words), (self.ids, ids)))
 
     def by_word(self, docs: list[bytes]) -> list[bytes]:
         """For tokenizers that drop white space before they look at pieces: the ids of a text are then those of its
@@ -96,10 +150,10 @@ class Encoder:
         coded = pa.concat_arrays([self.words, split.flatten()]).dictionary_encode()
         new = coded.dictionary.slice(known)
         ids = self.new_ids(new)
-        dealt = pa.concat_arrays([self.ids, ids]).take(coded.indices.slice(known))
+        placed = pa.concat_arrays([self.ids, ids]).take(coded.indices.slice(known))
         self.remember(new, ids)
-        _, offsets, data = dealt.buffers()
-        ends = np.frombuffer(offsets, np.int64)[dealt.offset :][split.offsets.to_numpy()].tolist()
+        _, offsets, data = placed.buffers()
+        ends = np.frombuffer(offsets, np.int64)[placed.offset :][split.offsets.to_numpy()].tolist()
         out = memoryview(data or b"")
         return [bytes(out[a:b]) for a, b in zip(ends, ends[1:], strict=False)]
 

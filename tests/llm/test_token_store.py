@@ -132,3 +132,26 @@ def test_no_task_sets_up_room_for_the_bound(spark, monkeypatch):
     decontaminate.Phrases.load(df.withColumnRenamed("doc_id", "item_id"), 10)
     assert {"shards", "sources", "benchmark items"} <= {what for what, _ in plans}
     assert [what for what, plan in plans if "TakeOrdered" in plan] == []
+
+
+def test_lettered_words_equal_the_library():
+    import pyarrow as pa
+
+    coder, tok = ts.Encoder(PATH), Tokenizer.from_file(PATH)
+    words = ["Straße,", "ÉCOLE", "a", "it's", "ÿþ...", "x,y", "The", "the", "THE.", "ab1", "a\x01b", "<|endoftext|>", "日本", "İx", "word" * 50 + "!", "don't,", "ªb", "é"]
+    calls = []
+    coder.whole = lambda docs, whole=coder.whole: calls.append(docs) or whole(docs)
+    got = coder.new_ids(pa.array(words, pa.string())).to_pylist()
+    assert [np.frombuffer(x, coder.kind).tolist() for x in got] == [tok.encode(w, add_special_tokens=False).ids for w in words]
+    assert coder.spelling and not {w for docs in calls for w in docs} & {"Straße,", "ÉCOLE", "a", "The", "THE."}
+
+
+def test_a_tokenizer_that_cuts_words_has_no_spelling(tmp_path):
+    from tokenizers import Regex, pre_tokenizers
+
+    tok = Tokenizer.from_file(PATH)
+    tok.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.Split(Regex(r"\p{L}|[^\s\p{L}]+"), "removed", invert=True), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+    tok.save(str(tmp_path / "cut.json"))
+    coder, text = ts.Encoder(str(tmp_path / "cut.json")), "Some words, of letters. And more"
+    assert coder.spelling is None
+    assert np.frombuffer(coder.by_word([text.encode()])[0], coder.kind).tolist() == tok.encode(text, add_special_tokens=False).ids
