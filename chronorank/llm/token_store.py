@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chronorank.llm.store import checked_rows, drop, materialize, new_path, partitions, pick, slices, texts
+from chronorank.llm.store import checked_rows, drop, listed, materialize, new_path, partitions, pick, slices, texts
 
 BLOCK = 1 << 16
 STRIDE = 64
@@ -50,11 +50,6 @@ def dealt(ids: np.ndarray, ends: np.ndarray) -> pa.Array:
     return pa.Array.from_buffers(pa.large_binary(), len(ends) - 1, [None, pa.py_buffer((ends * ids.itemsize).astype(np.int64)), pa.py_buffer(ids)])
 
 
-def strings(words: pa.Array) -> list[str]:
-    """As ``to_pylist``, in a fraction of its time."""
-    return words.to_numpy(zero_copy_only=False).tolist()
-
-
 class Encoder:
     """The library's ids of texts, as little-endian unsigned integers of ``width`` bytes."""
 
@@ -96,9 +91,9 @@ class Encoder:
         """Ids of words of letters and then stops. The library's model codes each different spelling once; stops are few."""
         heads = pc.utf8_rtrim(words, STOPS)
         stops = pc.utf8_ltrim(words, "".join(map(chr, self.spelling))).dictionary_encode()
-        spelled = pa.array(" ".join(strings(heads)).translate(self.spelling).split(" "), pa.string()).dictionary_encode()
+        spelled = pa.array(" ".join(listed(heads)).translate(self.spelling).split(" "), pa.string()).dictionary_encode()
         ids, ends, tokenize = array("I"), [0], self.library.model.tokenize
-        for piece in strings(spelled.dictionary):
+        for piece in listed(spelled.dictionary):
             ids.extend([t.id for t in tokenize(piece)])
             ends.append(len(ids))
         coded = dealt(np.frombuffer(ids, np.uint32).astype(self.kind), np.array(ends))
@@ -111,7 +106,7 @@ class Encoder:
     def plain_words(self, words: pa.Array) -> pa.Array:
         """Ids of words of plain pieces, from one call of the library: a mark between them, which is a single id that no such
         word has, shows where each ends."""
-        joined = f" {MARK} ".join(strings(words))
+        joined = f" {MARK} ".join(listed(words))
         ids = np.array(self.library.encode_batch_fast([joined], add_special_tokens=False)[0].ids, self.kind)
         cut = np.flatnonzero(ids == self.mark)
         return dealt(np.delete(ids, cut), np.concatenate([[0], cut - np.arange(len(cut)), [len(ids) - len(cut)]]))
@@ -137,7 +132,7 @@ class Encoder:
         different words, would only fill it."""
         if len(self.words) >= MEMO_WORDS:
             return
-        at = np.fromiter(map(hash, strings(words)), np.int64, len(words)) % SEEN
+        at = np.fromiter(map(hash, listed(words)), np.int64, len(words)) % SEEN
         again = pa.array(self.seen[at])
         self.seen[at] = True
         self.words, self.ids = (pa.concat_arrays([x, y.filter(again)]) for x, y in ((self.words, words), (self.ids, ids)))

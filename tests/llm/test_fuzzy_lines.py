@@ -125,3 +125,12 @@ def test_bands_reach_the_recall_they_plan():
     for n in (1000, 10**6, 10**9, 10**12):
         bands, rows = fl.plan_bands(n)
         assert (1 - 0.8**rows) ** bands <= fl.MISS and bands * n * fl.BACKGROUND**rows <= fl.CHANCE
+
+
+def test_listed_equals_to_pylist():
+    import pyarrow as pa
+
+    from chronorank.llm.store import listed
+
+    for x in (pa.array(["", "a\0b", "日本", "x"]), pa.array([1 << 62, -5, 0]), pa.array([], pa.string())):
+        assert listed(x) == x.to_pylist() and [*map(type, listed(x))] == [*map(type, x.to_pylist())]
