@@ -134,3 +134,56 @@ def test_listed_equals_to_pylist():
 
     for x in (pa.array(["", "a\0b", "日本", "x"]), pa.array([1 << 62, -5, 0]), pa.array([], pa.string())):
         assert listed(x) == x.to_pylist() and [*map(type, listed(x))] == [*map(type, x.to_pylist())]
+
+
+def test_packed_keys_come_back_by_cell():
+    rng = np.random.default_rng(6)
+    key, ln = rng.integers(-(2**63), 2**63 - 1, 5000), rng.integers(0, 1 << 40, 5000)
+    for bits in (1, 7, 20):
+        rows = fl.pack(key, ln, bits)
+        back = [fl.unpack(x.as_buffer()) for x in rows.column("packed")]
+        assert sorted(zip(*map(np.ndarray.tolist, map(np.concatenate, zip(*back))))) == sorted(zip(key.tolist(), ln.tolist()))
+        assert all(set((k.view(np.uint64) >> np.uint64(64 - bits)).tolist()) == {c} for (k, _), c in zip(back, rows.column("cell").to_pylist()))
+
+
+def test_meetings_in_parts_lose_no_pair_and_turn_none():
+    rng = np.random.default_rng(7)
+    key, ln = rng.integers(0, 60, 400) << 8, rng.permutation(400)
+    key[:150] = 5 << 8
+    large, left, pairs, members = {}, (key[:0], ln[:0]), set(), set()
+    for at in range(0, 400, 80):
+        k, n = (np.concatenate([x, y[at : at + 80]]) for x, y in zip(left, (key, ln)))
+        out, *left = fl.meetings(k, n, large, at == 320)
+        for bucket, a, b in out:
+            (members if b is None else pairs).update(zip(a.tolist(), (np.broadcast_to(bucket, len(a)) if b is None else b).tolist()))
+    assert all(a > b for a, b in pairs)
+    for x in set((key >> 8).tolist()):
+        own = set(ln[key >> 8 == x].tolist())
+        if x in large:
+            assert {n for n, bucket in members if bucket == x} == own and len({p for p in pairs if set(p) <= own}) == len(own) - 1
+        else:
+            assert {p for p in pairs if set(p) <= own} == {(a, b) for a in own for b in own if a > b}
+    assert 5 in large
+
+
+def test_sets_of_many_lines_equal_those_of_one():
+    rng = np.random.default_rng(9)
+    many = ["".join(rng.choice(list("ab cdé漢\0"), int(rng.integers(0, 40)))) for _ in range(300)] + ["", "abcd", "abcde"]
+    for (x, got), (y, want) in zip(fl.line_sets(many), map(fl.line_set, many), strict=True):
+        assert x == y and (got is want if want is None else got.tolist() == want.tolist())
+    assert fl.line_sets([]) == []
+
+
+@pytest.mark.parametrize("given", [200_000, 1])
+def test_every_unit_has_its_text_and_first(spark, monkeypatch, given):
+    monkeypatch.setattr(fl, "GIVEN", given)
+    rows = [(i, "\n".join(f"line {(i * k) % 7}" for k in range(5))) for i in range(40)] + [(None, "line 3\nonce")]
+    df = fl.keyed(spark.createDataFrame(rows, "doc_id long, text string").repartition(5)).localCheckpoint()
+    got = fl.placed_lines(df, "line", 1).collect()
+    text, texts = {r.row: r.text for r in df.collect()}, {r.ln: r.line for r in got if r.line is not None}
+    assert len(got) == 202 and sorted(texts.values()) == sorted([*(f"line {k}" for k in range(7)), "once"]) and len([r for r in got if r.line is not None]) == 8
+    rank = lambda r: (r.rank is not None, r.rank or 0, r.row, r.unit)
+    for ln, line in texts.items():
+        own = sorted((r for r in got if r.ln == ln), key=rank)
+        assert [r.head for r in own] == [True] + [False] * (len(own) - 1) and {r.first for r in own} == {own[0].row}
+        assert all(text[r.row].split("\n")[r.unit] == line for r in own)
