@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 
 from chronorank.functions import measures as ms
+from chronorank.operators import kernel_block as kb
 from chronorank.operators import kernel_rel as kr
 from chronorank.operators import temporal as tp
 from chronorank.operators.grid import WindowGrid
@@ -246,3 +247,63 @@ def test_a_step_walks_only_edges_that_are_alive(monkeypatch, lanes):
     for w, v, r, _ in got:
         vs, want = exact_ranks(src[lo == w].tolist(), dst[lo == w].tolist())
         assert v.tolist() == vs and np.allclose(r, want, atol=1e-7)
+
+
+def test_edges_travel_packed(spark):
+    """A piece's task reads a few rows of many edges each, whatever the number of edges; none is lost."""
+    rows = spark.range(0, 40_000, 1, 4).selectExpr("cast(id % 3 as int) chunk", "id src", "-id dst", "cast(id % 5 as int) win_lo", "cast(id % 5 + 1 as int) win_hi")
+    packed, names = kb.dealt(rows, 3), rows.columns
+    assert packed.rdd.getNumPartitions() == 3 and packed.count() == 3 * 4
+
+    def back(batches):
+        import pyarrow as pa
+
+        chunk, cols = kb.unpacked(batches)
+        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(cols[0]), chunk, np.int32)), *map(pa.array, cols)], names)
+
+    assert sorted(map(tuple, packed.mapInArrow(back, rows.schema).collect())) == sorted(map(tuple, rows.collect()))
+
+
+def test_lanes_that_share_little_hold_one_window_at_a_time():
+    """Ranks leave the kernel as soon as they are known, and halves of the windows choose from fewer and fewer edges."""
+    rng = np.random.default_rng(6)
+    src, dst, lo = rng.integers(0, 900, 6000), rng.integers(0, 900, 6000), rng.integers(0, 64, 6000)
+    passed, window = [], kb._Edges.window
+
+    def noting(self, w, every):
+        passed.append(len(self.s))
+        return window(self, w, every)
+
+    with pytest.MonkeyPatch.context() as m:
+        m.setattr(kb._Edges, "window", noting)
+        found = kb.rank_each(src, dst, lo, lo, range(64), lanes=4)
+        next(found)
+        assert len(passed) == 1
+        rest = list(found)
+    assert len(rest) == 63 and max(passed) < 6000 / 16
+
+
+def test_ids_are_numbered_alike_near_and_far():
+    rng = np.random.default_rng(7)
+    for scale in (1, 10**12):
+        src, dst = scale * rng.integers(-50, 50, 300), scale * rng.integers(-50, 50, 300)
+        vs, s, d = kb._numbered(src, dst)
+        assert vs.tolist() == sorted({*src.tolist(), *dst.tolist()}) and (vs[s] == src).all() and (vs[d] == dst).all()
+    assert kb._order(np.array([2, 0, 2, 1], np.int32)).tolist() == [1, 3, 0, 2]
+
+
+def test_offline_windows_run_abreast_and_slides_come_ahead(spark, sf, monkeypatch):
+    from threading import Barrier
+
+    from chronorank.plans import baselines as bl
+
+    e, g, meet, plain = tb.pin(handover(spark, sf)), WindowGrid(0, 10 * DAY, 10 * DAY, 1), Barrier(2, timeout=60), bl._rank_one
+    want = offline_rank(e, g, engine="task", tol=1e-9, max_iter=200)
+
+    def both(*a):
+        meet.wait()  # breaks where windows wait for each other
+        return plain(*a)
+
+    monkeypatch.setattr(bl, "_rank_one", both)
+    got = offline_rank(e, g, engine="task", tol=1e-9, max_iter=200)
+    assert all(x.max_diff < 1e-12 and x.one_sided == 0 for x in ms.agreement(want, got).collect())
