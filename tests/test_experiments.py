@@ -82,3 +82,11 @@ def test_schedule_and_explicit_windows_follow_the_log(spark, sf):
     assert {(r.batch, r.lane, r.win, r.events) for r in lanes.collect()} == {(w % 10, w // 10, w, n) for w, n in want.items() if n}
     edges = [{(s, d) for s, d, t in log if a <= t <= b} for a, b in q.EXPLICIT]
     assert {(r.win, r.edges, r.vertices) for r in explicit.collect()} == {(i, len(e), len({v for p in e for v in p})) for i, e in enumerate(edges)}
+
+
+def test_counted_ranks_are_not_stored(spark, sf, monkeypatch):
+    """An experiment that reports counts stores a row a window, not the ranks."""
+    stored, plain = [], wl.pin
+    monkeypatch.setattr(wl, "pin", lambda df: stored.append(df.columns) or plain(df))
+    x = {(r.method, r.metric): r.value for r in wl.run_x3(spark, sf, cases=(("topic", 16 * DAY, 8 * DAY),), tols=(1e-3,), timed=False).collect()}
+    assert x["full", "iterations"] >= x["warm", "iterations"] > 0 and not [c for c in stored if "rank" in c]
